@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nearcast.llm import exact_dedup, jaccard_join, licenses, sharding
+from nearcast.llm import exact_dedup, jaccard_join, licenses, sharding, suffix_dedup
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_exact_dedup": exact_dedup.op4_exact_dedup,
     "op6_sharding": sharding.op6_sharding,
     "op8_jaccard_join": jaccard_join.op8_jaccard_join,
+    "op10_suffix_dedup": suffix_dedup.op10_suffix_dedup,
     "op7_licenses": licenses.op7_licenses,
 }
 ORACLE: dict[str, str] = {**exact_dedup.ORACLE, **licenses.ORACLE}
