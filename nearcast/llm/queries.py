@@ -6,10 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nearcast.llm import exact_dedup, jaccard_join, licenses, sharding, suffix_dedup
+from nearcast.llm import exact_dedup, jaccard_join, licenses, packing, sharding, suffix_dedup
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_exact_dedup": exact_dedup.op4_exact_dedup,
+    "op5_packing": packing.op5_packing,
     "op6_sharding": sharding.op6_sharding,
     "op8_jaccard_join": jaccard_join.op8_jaccard_join,
     "op10_suffix_dedup": suffix_dedup.op10_suffix_dedup,
