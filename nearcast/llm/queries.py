@@ -6,9 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nearcast.llm import exact_dedup, jaccard_join, licenses, packing, sharding, suffix_dedup
+from nearcast.llm import exact_dedup, jaccard_join, licenses, media, packing, sharding, suffix_dedup
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op3_media": media.op3_media,
     "op4_exact_dedup": exact_dedup.op4_exact_dedup,
     "op5_packing": packing.op5_packing,
     "op6_sharding": sharding.op6_sharding,
