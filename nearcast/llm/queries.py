@@ -6,9 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nearcast.llm import exact_dedup, jaccard_join, licenses, media, packing, sharding, suffix_dedup
+from nearcast.llm import exact_dedup, jaccard_join, language_id, licenses, media, packing, sharding, suffix_dedup, toxicity
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_language_id": language_id.op1_language_id,
+    "op2_toxicity": toxicity.op2_toxicity,
     "op3_media": media.op3_media,
     "op4_exact_dedup": exact_dedup.op4_exact_dedup,
     "op5_packing": packing.op5_packing,
