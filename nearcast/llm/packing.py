@@ -11,8 +11,8 @@ sequence is made by one task from the rows of its own partition.
 from __future__ import annotations
 
 import json
-import re
 import zlib
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -23,13 +23,10 @@ from pyspark.sql import functions as F
 from nearcast.llm.common import documents
 
 WINDOW = 1024
-#: Open windows held at once by a task, and distinct pieces of text whose ids it remembers.
-MOST_OPEN, MOST_KNOWN = 4_096, 300_000
+#: Open windows held at once by a task.
+MOST_OPEN = 4_096
 END_ID = 0
 
-BREAK_IS_UNSURE = re.compile(r"\s ")
-BREAK = re.compile(r"(?<!\s) ")
-
 
 def byte_letters() -> dict[str, int]:
     """The printable letter of each byte in byte-level vocabularies: itself if printable, else the next from 256 on."""
@@ -41,12 +38,11 @@ def byte_letters() -> dict[str, int]:
     return letters
 
 
-class Encoder(dict):
-    """ids (little-endian unsigned 32-bit bytes) of pieces of text, as the tokenizer file gives them.
+class Encoder:
+    """ids of texts as the tokenizer file gives them, special tokens of the file included.
 
-    Pieces end before a space that follows a non-space, where byte-level pre-tokenisation always
-    breaks; so a text's ids are those of its pieces in turn. A vocabulary whose ids are its merge
-    ranks is run by a rank encoder over the file's own vocabulary, any other by its library.
+    A vocabulary whose ids are its merge ranks is run by a rank encoder over the file's own
+    vocabulary (about four times as fast, same ids), any other by its library.
     """
 
     def __init__(self, path: str) -> None:
@@ -70,24 +66,25 @@ class Encoder(dict):
         table = {bytes(letters[c] for c in t): i for t, i in vocab.items() if t not in added}
         pattern = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"  # fixed value: how byte-level vocabularies split
         encoding = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=table, special_tokens=added)
-        return lambda text: encoding.encode(text, allowed_special="all") if any(s in text for s in self.special) else encoding.encode_ordinary(text)
+        self.whole = lambda text: encoding.encode(text, allowed_special="all")
+        return encoding._core_bpe.encode_ordinary if hasattr(encoding, "_core_bpe") else encoding.encode_ordinary
 
     def _library(self, path: str):
         from tokenizers import Tokenizer
 
         tokenizer = Tokenizer.from_file(path)
-        return lambda text: tokenizer.encode(text, add_special_tokens=False).ids
-
-    def __missing__(self, piece: str) -> bytes:
-        if len(self) >= MOST_KNOWN:
-            self.clear()
-        ids = self[piece] = np.array(self.run(piece), "<u4").tobytes()
-        return ids
+        self.whole = lambda text: tokenizer.encode(text, add_special_tokens=False).ids
+        return self.whole
 
     def ids(self, text: str) -> np.ndarray:
-        parts = BREAK.split(text) if BREAK_IS_UNSURE.search(text) else text.split(" ")
-        first = self[parts[0]] if parts[0] else b""
-        return np.frombuffer(first + b"".join([self[" " + p] for p in parts[1:]]), "<u4")
+        run = self.whole if any(s in text for s in self.special) else self.run
+        return np.array(run(text), "<u4")
+
+
+@lru_cache(1)
+def encoder(path: str) -> Encoder:
+    """One encoder a worker, for all its tasks."""
+    return Encoder(path)
 
 
 class Packer:
@@ -178,7 +175,7 @@ def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, with_ids: bool =
     """
 
     def run(it):
-        encoder, packer = Encoder(tokenizer), Packer(window)
+        known, packer = encoder(tokenizer), Packer(window)
         base = (TaskContext.get().partitionId() if TaskContext.get() else 0) << 40
         number = 0
 
@@ -206,7 +203,7 @@ def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, with_ids: bool =
         for batch in it:
             size = 0
             for doc, text in zip(batch.column(0), batch.column(1), strict=True):
-                ids = np.concatenate((encoder.ids(text.as_py() or ""), end))
+                ids = np.concatenate((known.ids(text.as_py() or ""), end))
                 packer.add((doc.as_py(), len(ids)), ids)
                 size += len(ids)
                 if size > 1 << 20:

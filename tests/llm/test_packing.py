@@ -69,7 +69,7 @@ def test_ids_are_returned(frame):
 
 @settings(max_examples=300, deadline=None)
 @given(st.text(st.sampled_from("ab'sté \n\t \xa0\x1c.1<|end>"), max_size=40))
-def test_pieces_give_the_librarys_ids(text):
+def test_rank_encoder_gives_the_librarys_ids(text):
     assert ENCODER.ids(text).tolist() == ids_of(text)[:-1]
 
 
