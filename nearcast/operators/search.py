@@ -79,7 +79,7 @@ def direct(df: DataFrame, req: DataFrame, p: Params) -> DataFrame:
     r = req.select("sensor_id", "t0", "probe", plo.alias("plo"), phi.alias("phi"))
     out = None
     for d in p.lengths:
-        w = series.BY_POS.rowsBetween(0, d - 1)
+        w = series.by_pos().rowsBetween(0, d - 1)
         seg = e.select("sensor_id", F.col("pos").alias("t"), *[F.collect_list(c).over(w).alias(n) for c, n in (("value", "seg"), ("lo", "slo"), ("hi", "shi"))]).where(F.size("seg") == d)
         both = seg.join(r, "sensor_id").where(F.col("t") + (d - 1 + p.h) <= F.col("t0"))
         tail = lambda x, d=d: F.slice(x, F.size(x) - d + 1, F.lit(d))

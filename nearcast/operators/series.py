@@ -11,7 +11,9 @@ from pyspark.sql.window import Window
 
 from nearcast.params import Params
 
-BY_POS = Window.partitionBy("sensor_id").orderBy("pos")
+def by_pos():
+    return Window.partitionBy("sensor_id").orderBy("pos")
+
 
 
 def readings(df: DataFrame, sensor: Column | str, ts: Column | str, value: Column | str) -> DataFrame:
@@ -47,7 +49,7 @@ def resample(df: DataFrame, every: int, agg: str = "avg", fill: str = "linear")
     full = calendar.join(binned, ["sensor_id", "tick"], "left").select("sensor_id", (F.col("tick") - F.col("first")).alias("pos"), "value")
     if fill == "zero":
         return full.select("sensor_id", "pos", F.coalesce("value", F.lit(0.0)).alias("value"))
-    back, ahead = BY_POS.rowsBetween(Window.unboundedPreceding, 0), BY_POS.rowsBetween(0, Window.unboundedFollowing)
+    back, ahead = by_pos().rowsBetween(Window.unboundedPreceding, 0), by_pos().rowsBetween(0, Window.unboundedFollowing)
     before = F.last("value", ignorenulls=True).over(back)
     if fill == "locf":
         return full.select("sensor_id", "pos", before.alias("value"))
@@ -70,15 +72,15 @@ def znorm(df: DataFrame, until: int | None = None) -> DataFrame:
 
 def segments(df: DataFrame, d: int, stride: int = 1) -> DataFrame:
     """(sensor_id, t, seg) of every run of d values that starts at a multiple of ``stride``."""
-    w = BY_POS.rowsBetween(0, d - 1)
+    w = by_pos().rowsBetween(0, d - 1)
     out = df.select("sensor_id", F.col("pos").alias("t"), F.collect_list("value").over(w).alias("seg"))
     return out.where((F.size("seg") == d) & (F.col("t") % stride == 0))
 
 
 def pairs(df: DataFrame, d: int, h: int) -> DataFrame:
     """(sensor_id, t, seg, y): each segment with the value h ticks after its last point."""
-    w = BY_POS.rowsBetween(0, d - 1)
-    out = df.select("sensor_id", F.col("pos").alias("t"), F.collect_list("value").over(w).alias("seg"), F.lead("value", d - 1 + h).over(BY_POS).alias("y"))
+    w = by_pos().rowsBetween(0, d - 1)
+    out = df.select("sensor_id", F.col("pos").alias("t"), F.collect_list("value").over(w).alias("seg"), F.lead("value", d - 1 + h).over(by_pos()).alias("y"))
     return out.where((F.size("seg") == d) & F.col("y").isNotNull())
 
 
@@ -112,7 +114,11 @@ def holdout(df: DataFrame, n: int = 1000, where: str = "end", seed: int = 0) ->
 
 def replicate(df: DataFrame, times: int) -> DataFrame:
     """``times`` copies of every sensor, named ``id#copy``; a row makes its copies in place."""
-    return df.select(F.concat_ws("#", "sensor_id", F.explode(F.sequence(F.lit(0), F.lit(times - 1))).cast("string")).alias("sensor_id"), *[c for c in df.columns if c != "sensor_id"]) if times > 0 else df.limit(0)
+    if times < 1:
+        return df.limit(0)
+    rest = [c for c in df.columns if c != "sensor_id"]
+    wide = df.select("sensor_id", *rest, F.explode(F.sequence(F.lit(0), F.lit(times - 1))).alias("__copy"))
+    return wide.select(F.concat_ws("#", "sensor_id", F.col("__copy").cast("string")).alias("sensor_id"), *rest)
 
 
 def thin(df: DataFrame, fraction: float, how: str = "tail") -> DataFrame:

@@ -92,14 +92,17 @@ def slide(old: DataFrame, request: DataFrame, tiles: DataFrame, p: Params) -> Da
     """Tile bounds of a request one step later from those of the step before.
 
     Slots keep their absolute end e, so the step drops what left the probe and computes the newest
-    slot and the rho before it, whose envelope the new point changes. Tiles whose envelope or
+    slot and the rho before it, whose envelope the new point changes. The oldest rho slots are
+    refreshed too: the point that left made their envelope wider, still a bound, but a looser one. Tiles whose envelope or
     content the longer history changes (r >= (t0 - rho) div omega) are computed anew on every slot.
     """
     slots = probe(request, p)
     now = slots.select("sensor_id", F.col("t0").alias("now"), "e", F.col("b").alias("at"))
     stale_tile = F.floor((F.col("now") - p.rho) / p.omega)
-    kept = old.drop("t0", "b").join(now, ["sensor_id", "e"]).where((F.col("at") > p.rho) & (F.col("r") < stale_tile))
+    old_end = p.longest - p.omega - p.rho
+    fresh = (F.col("b") <= p.rho) | (F.col("b") > old_end)
+    kept = old.drop("t0", "b").join(now, ["sensor_id", "e"]).where((F.col("at") > p.rho) & (F.col("at") <= old_end) & (F.col("r") < stale_tile))
     kept = kept.select("sensor_id", F.col("now").alias("t0"), "e", F.col("at").alias("b"), "r", "lb_q", "lb_c")
-    newest = bounds(slots.where(F.col("b") <= p.rho), tiles)
-    last = bounds(slots.where(F.col("b") > p.rho), tiles.join(request.select("sensor_id", F.col("t0").alias("now")), "sensor_id").where(F.col("r") >= stale_tile).drop("now"))
+    newest = bounds(slots.where(fresh), tiles)
+    last = bounds(slots.where(~fresh), tiles.join(request.select("sensor_id", F.col("t0").alias("now")), "sensor_id").where(F.col("r") >= stale_tile).drop("now"))
     return kept.unionByName(newest).unionByName(last)
