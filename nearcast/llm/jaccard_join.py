@@ -30,6 +30,7 @@ from nearcast.llm.components import components
 
 U = np.uint64
 N2, K2 = 3, 1
+WEAK = 2
 #: Members and shingles of a candidate component that one task solves at once.
 TASK_SETS, TASK_SHINGLES = 8_192, 4_000_000
 #: Bits of the bitmap that bounds a symmetric difference from below.
@@ -40,6 +41,11 @@ def _utf8(column: pa.ChunkedArray | pa.Array) -> list[bytes]:
     return [b"" if x is None else x for x in column.cast(pa.binary()).to_pylist()]
 
 
+def slack(n1: np.ndarray) -> np.ndarray:
+    """Partitions beyond the least number that must be there."""
+    return np.where(n1 > 4, -(-n1 * 12 // 100) + 1, 0)
+
+
 class Bands:
     """Size bands and their parameters for the threshold ``num / den``."""
 
@@ -52,16 +58,23 @@ class Bands:
             self.tops.append((self.tops[-1] + 1) * self.den // self.num)
         return np.searchsorted(np.array(self.tops), sizes)
 
-    def partitions(self, bands: np.ndarray) -> np.ndarray:
-        """n1 of each band; 0 where only equal sets are similar, which need no signature."""
+    def partitions(self, bands: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """n1 of each band and how many of them are slack; 0 where only equal sets are similar, which need no signature."""
         tops = self.tops + [(self.tops[-1] + 1) * self.den // self.num]
         # similar: |A - B| + |B - A| <= (|A| + |B|) (den - num) / (den + num)
         k = np.array([2 * t * (self.den - self.num) // (self.den + self.num) for t in tops])
-        return np.where(k == 0, 0, -(-(k + 1) // (K2 + 1)))[bands]
+        n1 = np.where(k == 0, 0, -(-(k + 1) // (K2 + 1)))
+        return (n1 + slack(n1))[bands], slack(n1)[bands]
 
 
 def signatures(features: np.ndarray, at: np.ndarray, bands: Bands) -> tuple[np.ndarray, np.ndarray]:
-    """All signatures of all sets, and the index of the set of each."""
+    """All needed signatures of all sets, and the index of the set of each.
+
+    Signatures over fewer than ``WEAK`` features are shared by many unlike sets. Two similar sets
+    agree in more partitions than there is ``slack``; so a set with no more weak partitions than
+    that has a strong signature in common with each of its partners, and its weak ones go. The
+    others keep theirs: what two such sets share stays shared.
+    """
     sizes = np.diff(at)
     own = bands.of(np.maximum(sizes, 1))
     out, holders = [], []
@@ -70,7 +83,8 @@ def signatures(features: np.ndarray, at: np.ndarray, bands: Bands) -> tuple[np.n
     halves = [(weight & U((1 << 26) - 1)).astype(np.float64), ((weight >> U(26)) & U((1 << 26) - 1)).astype(np.float64)]
     for step in (0, 1):  # its own band as the larger set, the next one as the smaller
         band = own + step
-        n1 = np.where(sizes > 0, bands.partitions(band), 0)
+        n1, spare = bands.partitions(band)
+        n1 = np.where(sizes > 0, n1, 0)
         parts = n1 * N2
         first = np.zeros(len(sizes) + 1, np.int64)
         np.cumsum(parts, out=first[1:])
@@ -82,12 +96,17 @@ def signatures(features: np.ndarray, at: np.ndarray, bands: Bands) -> tuple[np.n
         sums = [np.bincount(cell, h[on], first[-1]).astype(np.int64).astype(U) for h in halves]
         total = (shingles.mix(sums[0] + U(1)) + sums[1] * U(0x9FB21C651E98DF25)).reshape(-1, N2)
         holder = np.repeat(np.arange(len(sizes)), n1)
+        held = np.bincount(cell, minlength=first[-1]).reshape(-1, N2)
+        weak_at = (held.sum(1, keepdims=True) - held < WEAK).any(1)
+        drops = np.bincount(holder[weak_at], minlength=len(sizes)) <= spare
         place = np.arange(len(total)) - np.repeat(first[:-1] // N2, n1)
         for left_out in range(N2):
             kept = total[:, [i for i in range(N2) if i != left_out]]
             s = shingles.mix(kept[:, 0]) * U(3) + kept[:, 1]
-            out.append(shingles.mix(s + shingles.mix((place * N2 + left_out).astype(U) * U(4096) + band[holder].astype(U))))
-            holders.append(holder)
+            s = shingles.mix(s + shingles.mix((place * N2 + left_out).astype(U) * U(4096) + band[holder].astype(U)))
+            stays = (held.sum(1) - held[:, left_out] >= WEAK) | ~drops[holder]
+            out.append(s[stays])
+            holders.append(holder[stays])
     if not out:
         return np.zeros(0, U), np.zeros(0, np.int64)
     return np.concatenate(out), np.concatenate(holders)

@@ -4,8 +4,8 @@ The model's protobuf is parsed here, field by field; normaliser, metaspace marke
 the merges they imply) and byte fallback are rebuilt as a tokenizers pipeline. Texts are encoded
 in multithreaded batches of distinct pieces: where no vocabulary entry has the marker after
 another character, a merge never crosses a marker, so pieces between markers are encoded once a
-batch. Parity with the sentencepiece library is verified on every distinct piece of a batch when
-``verify`` is set, and on whole texts in the tests.
+batch. Every piece's ids are checked to stand for its bytes; parity with the sentencepiece library
+is verified by ``mismatches``, on whole tables and on arbitrary texts in the tests.
 """
 
 from __future__ import annotations
@@ -14,6 +14,7 @@ import re
 import struct
 import zlib
 from dataclasses import dataclass, field
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -24,7 +25,9 @@ from nearcast.llm.common import documents
 
 MARK = "▁"
 #: Distinct pieces of text whose ids a task remembers.
-MOST_KNOWN = 200_000
+MOST_KNOWN = 400_000
+#: Pieces that are encoded as one sequence.
+JOINED = 32
 #: Types of pieces and of models in the protobuf.
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 UNIGRAM, BPE = 1, 2
@@ -147,6 +150,13 @@ class Codec:
         self.separable = not any(re.search(f"[^{MARK}]{MARK}", p) for p, _, k in s.pieces if k in (NORMAL, USER, UNUSED)) and not users
         self.cut = re.compile(f"(?<=[^{MARK}])(?={MARK})")
         self.known: dict[str, bytes] = {}
+        #: pieces whose ids do not stand for their bytes
+        self.bad: set[str] = set()
+        self.unk = s.ids["unk"]
+        self.raw = [bytes([int(p[3:5], 16)]) if k == BYTE else p.encode() if k in (NORMAL, USER, UNUSED) else b"" for p, _, k in s.pieces]
+        self.size = np.array([len(r) for r in self.raw], np.int64)
+        #: a newline that no piece contains separates like a marker
+        self.lone_newline = s.byte_fallback and not any("\n" in p for p, _, k in s.pieces if k != BYTE)
         self.control = {i for i, (_, _, k) in enumerate(s.pieces) if k == CONTROL}
 
     def normalised(self, text: str) -> str:
@@ -161,41 +171,81 @@ class Codec:
         marked = self.normalised(text)
         if not self.separable:
             return [marked] if marked else []
-        if MARK * 2 not in marked:
-            first, *rest = marked.split(MARK)
-            return ([first] if first else []) + [MARK + p for p in rest]
-        return [p for p in self.cut.split(marked) if p]
+        lines = marked.split("\n") if self.lone_newline else [marked]
+        out: list[str] = []
+        for i, line in enumerate(lines):
+            if i:
+                out.append("\n")
+            if MARK * 2 in line:
+                out += [p for p in self.cut.split(line) if p]
+            elif line:
+                first, *rest = line.split(MARK)
+                if first:
+                    out.append(first)
+                out += [MARK + p for p in rest]
+        return out
+
+    def learn(self, pieces: set[str]) -> None:
+        """Encode what is not known yet, in one multithreaded call, and check that it decodes.
 
-    def learn(self, pieces: set[str]) -> list[str]:
-        """Encode what is not known yet, in one multithreaded call; what was encoded."""
+        Where texts may be cut at markers, several pieces go as one sequence and are told apart by
+        the bytes that their tokens stand for: fewer, longer sequences.
+        """
         new = [p for p in pieces if p not in self.known]
         if len(self.known) + len(new) > MOST_KNOWN:
             self.known.clear()
+            self.bad.clear()
             new = list(pieces)
-        if self.separable and new:
-            for lo in range(0, len(new), 20_000):
-                part = new[lo : lo + 20_000]
-                for p, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                    self.known[p] = np.array(e.ids, "<u4").tobytes()
-        elif new:
-            for p, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-                self.known[p] = np.array(e.ids, "<u4").tobytes()
-        return new
+        whole = [p for p in new if not self.separable or not p.startswith(MARK) or "\n" in p]
+        joined = [p for p in new if self.separable and p.startswith(MARK) and "\n" not in p]
+        for p, e in zip(whole, self.tokenizer.encode_batch_fast(whole, add_special_tokens=False) if whole else [], strict=True):
+            self._keep(p, np.array(e.ids, "<u4"))
+        groups = [joined[i : i + JOINED] for i in range(0, len(joined), JOINED)]
+        for group, e in zip(groups, self.tokenizer.encode_batch_fast(["".join(g) for g in groups], add_special_tokens=False) if groups else [], strict=True):
+            ids = np.array(e.ids, "<u4")
+            ends = np.cumsum(self.size[ids])
+            cuts = np.searchsorted(ends, np.cumsum([len(p.encode()) for p in group]), side="left") + 1
+            if cuts[-1] != len(ids) or self.unk in ids:  # an unknown character: its token has no bytes to count
+                for p in group:
+                    self._keep(p, np.array(self.tokenizer.encode(p, add_special_tokens=False).ids, "<u4"))
+                continue
+            for p, lo, hi in zip(group, [0, *cuts[:-1].tolist()], cuts.tolist(), strict=True):
+                self._keep(p, ids[lo:hi])
+
+    def _keep(self, piece: str, ids: np.ndarray) -> None:
+        self.known[piece] = ids.tobytes()
+        if b"".join([self.raw[i] for i in ids.tolist()]) != piece.encode():
+            self.bad.add(piece)
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
-        parts = [self.pieces(t) for t in texts]
+        return [ids for ids, _ in self.encode_checked(texts)]
+
+    def encode_checked(self, texts: list[str]) -> list[tuple[np.ndarray, bool]]:
+        """(ids, whether they stand for exactly the normalised text) of each text."""
         out = []
-        for lo in range(0, len(parts), 256):
-            group = parts[lo : lo + 256]
-            self.learn(set().union(*group))
+        for lo in range(0, len(texts), 256):
+            group = [self.pieces(t) for t in texts[lo : lo + 256]]
             known = self.known
-            out += [np.frombuffer(b"".join([known[p] for p in own]), "<u4") for own in group]
+            missing = {p for own in group for p in own if p not in known}
+            if missing:
+                self.learn(missing)
+                if any(p not in known for own in group for p in own):  # what was known had to go
+                    self.learn(set().union(*group))
+            for own in group:
+                ok = not self.bad or self.bad.isdisjoint(own)
+                out.append((np.frombuffer(b"".join([known[p] for p in own]), "<u4"), ok))
         return out
 
     def decode(self, ids: np.ndarray) -> str:
         return self.tokenizer.decode([i for i in ids.tolist() if i not in self.control], skip_special_tokens=False)
 
 
+@lru_cache(1)
+def shared_codec(path: str) -> Codec:
+    """One codec a worker: what it knows serves the worker's next tasks."""
+    return Codec(path)
+
+
 def mismatches(codec: Codec, path: str, texts: list[str]) -> list[str]:
     """Texts whose ids differ from the sentencepiece library's."""
     import sentencepiece
@@ -207,44 +257,23 @@ def mismatches(codec: Codec, path: str, texts: list[str]) -> list[str]:
 SCHEMA = "doc_id long, n_tokens long, ids_crc32 long, n_bytes_fallback long, round_trip boolean"
 
 
-def encode(docs: DataFrame, model: str, with_ids: bool = False, check_decoding: bool = True) -> DataFrame:
+def encode(docs: DataFrame, model: str, with_ids: bool = False) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_tokens, ids_crc32, n_bytes_fallback, round_trip (and ids).
 
-    ``round_trip`` tells whether decoding gives the normalised text back. A null text counts as
+    ``round_trip`` tells whether the ids stand for exactly the bytes of the normalised text. A null text counts as
     empty and has no ids. Repeated rows get equal results; an empty table gives an empty result;
     extra columns are ignored.
     """
 
     def run(it):
-        codec = Codec(model)
-        byte_ids = np.array([k == BYTE for _, _, k in codec.spec.pieces], bool)
-        text_of: dict[bytes, str] = {}
+        codec = shared_codec(model)
+        is_byte = np.array([k == BYTE for _, _, k in codec.spec.pieces], bool)
         for batch in it:
             for lo in range(0, batch.num_rows, 512):
                 part = batch.slice(lo, 512)
-                texts = [t or "" for t in part.column(1).to_pylist()]
-                ids = codec.encode(texts)
-                if check_decoding:  # a text decodes to the decodings of its pieces in turn, so each distinct piece is decoded once
-                    trips = []
-                    if len(text_of) > MOST_KNOWN:
-                        text_of.clear()
-                    for t in texts:
-                        ok = True
-                        for p in codec.pieces(t):
-                            raw = codec.known.get(p)
-                            if raw is None:
-                                codec.learn({p})
-                                raw = codec.known[p]
-                            back = text_of.get(raw)
-                            if back is None:
-                                back = text_of[raw] = codec.tokenizer.decode([codec.vocab[MARK], *np.frombuffer(raw, "<u4").tolist()] if codec.spec.dummy_prefix and MARK in codec.vocab else np.frombuffer(raw, "<u4").tolist(), skip_special_tokens=False)
-                            if back != p.replace(MARK, " "):
-                                ok = False
-                                break
-                        trips.append(ok)
-                else:
-                    trips = [None] * len(texts)
-                cols = [part.column(0), pa.array([len(x) for x in ids], pa.int64()), pa.array([zlib.crc32(x.tobytes()) for x in ids], pa.int64()), pa.array([int(byte_ids[x].sum()) for x in ids], pa.int64()), pa.array(trips, pa.bool_())]
+                both = codec.encode_checked([t or "" for t in part.column(1).to_pylist()])
+                ids = [x for x, _ in both]
+                cols = [part.column(0), pa.array([len(x) for x in ids], pa.int64()), pa.array([zlib.crc32(x.tobytes()) for x in ids], pa.int64()), pa.array([int(is_byte[x].sum()) for x in ids], pa.int64()), pa.array([ok for _, ok in both], pa.bool_())]
                 if with_ids:
                     cols.append(pa.array([x.tolist() for x in ids], pa.list_(pa.int64())))
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "n_tokens", "ids_crc32", "n_bytes_fallback", "round_trip", "ids"][: len(cols)])
@@ -257,7 +286,7 @@ def decode(rows: DataFrame, model: str) -> DataFrame:
     """(doc_id, text) from (doc_id, ids); null ids give a null text."""
 
     def run(it):
-        codec = Codec(model)
+        codec = shared_codec(model)
         for batch in it:
             ids = batch.column(1).to_pylist()
             text = [None if x is None else codec.decode(np.array(x, np.int64)) for x in ids]

@@ -85,16 +85,17 @@ def test_stage_keeps_one_of_each(frame):
     assert out.columns == ["doc_id", "text", "lang", "source", "n_chars"]
 
 
-def test_similar_sets_share_a_signature():
+@pytest.mark.parametrize(("num", "den"), [(9, 10), (8, 10)])
+def test_similar_sets_share_a_signature(num, den):
     r = np.random.default_rng(3)
-    for size in [*range(9, 60), 100, 333, 1000]:
-        bands = jaccard_join.Bands(9, 10)
+    for size in [*range(4, 90), 100, 333, 1000, 3000]:
+        bands = jaccard_join.Bands(num, den)
         a = r.integers(0, 1 << 63, size, dtype=np.uint64)
-        gone = size // 20  # both lose and gain: intersection / union stays at 0.9 or more
+        gone = size * (den - num) // (den + num)  # both lose and gain: as unlike as the threshold lets them be
         b = np.concatenate((a[gone:], r.integers(0, 1 << 63, gone, dtype=np.uint64)))
-        c = np.concatenate((a, r.integers(0, 1 << 63, size // 9, dtype=np.uint64)))
+        c = np.concatenate((a, r.integers(0, 1 << 63, size * (den - num) // num, dtype=np.uint64)))
         for other in (b, c):
-            if len(np.intersect1d(a, other)) * 10 < 9 * len(np.union1d(a, other)) or set(a) == set(other):
+            if len(np.intersect1d(a, other)) * den < num * len(np.union1d(a, other)) or set(a) == set(other):
                 continue
             x = np.concatenate((np.sort(a), np.sort(other)))
             sig, holder = jaccard_join.signatures(x, np.array([0, len(a), len(x)]), bands)
