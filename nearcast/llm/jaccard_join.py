@@ -30,7 +30,7 @@ from nearcast.llm.components import components
 
 U = np.uint64
 N2, K2 = 3, 1
-WEAK = 2
+WEAK = 1
 #: Members and shingles of a candidate component that one task solves at once.
 TASK_SETS, TASK_SHINGLES = 8_192, 4_000_000
 #: Bits of the bitmap that bounds a symmetric difference from below.
