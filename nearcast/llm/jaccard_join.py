@@ -30,6 +30,8 @@ from nearcast.llm.components import components
 
 U = np.uint64
 N2, K2 = 3, 1
+#: Sampled share of the texts, and how often a shingle has to be seen there to stay out of signatures.
+COMMON_SHARE, COMMON_LEAST, COMMON_MOST = 0.02, 4, 65_536
 WEAK = 1
 #: Members and shingles of a candidate component that one task solves at once.
 TASK_SETS, TASK_SHINGLES = 8_192, 4_000_000
@@ -67,7 +69,7 @@ class Bands:
         return (n1 + slack(n1))[bands], slack(n1)[bands]
 
 
-def signatures(features: np.ndarray, at: np.ndarray, bands: Bands) -> tuple[np.ndarray, np.ndarray]:
+def signatures(features: np.ndarray, at: np.ndarray, bands: Bands, common: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """All needed signatures of all sets, and the index of the set of each.
 
     Signatures over fewer than ``WEAK`` features are shared by many unlike sets. Two similar sets
@@ -92,6 +94,8 @@ def signatures(features: np.ndarray, at: np.ndarray, bands: Bands) -> tuple[np.n
             continue
         per = np.repeat(parts, sizes)
         on = per > 0
+        if common is not None and len(common):
+            on &= common[np.minimum(np.searchsorted(common, features), len(common) - 1)] != features
         cell = np.repeat(first[:-1], sizes)[on] + (((mixed[on] >> U(32)) * per[on].astype(U)) >> U(32)).astype(np.int64)
         sums = [np.bincount(cell, h[on], first[-1]).astype(np.int64).astype(U) for h in halves]
         total = (shingles.mix(sums[0] + U(1)) + sums[1] * U(0x9FB21C651E98DF25)).reshape(-1, N2)
@@ -126,10 +130,50 @@ def _links(sig: np.ndarray, vertex: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return pairs, order[new], s
 
 
+def packed(sig: np.ndarray, vertex: np.ndarray) -> bytes:
+    """Signatures cut to 48 bits (the bucket tells them apart further; a clash only adds a candidate), beside indices into the distinct vertices."""
+    table, at = np.unique(vertex, return_inverse=True)
+    kind = "<u2" if len(table) <= 1 << 16 else "<u4"
+    six = np.ascontiguousarray(sig.astype("<u8")).view(np.uint8).reshape(-1, 8)[:, 2:]
+    head = np.array([len(sig), len(table), np.dtype(kind).itemsize], "<i8").tobytes()
+    return head + table.astype("<i8").tobytes() + at.astype(kind).tobytes() + six.tobytes()
+
+
+def unpacked(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    n, m, size = np.frombuffer(data, "<i8", 3).tolist()
+    table = np.frombuffer(data, "<i8", m, 24)
+    at = np.frombuffer(data, f"<u{size}", n, 24 + 8 * m)
+    six = np.frombuffer(data, np.uint8, 6 * n, 24 + 8 * m + size * n).reshape(n, 6)
+    sig = np.zeros((n, 8), np.uint8)
+    sig[:, 2:] = six
+    return sig.view("<u8")[:, 0].astype(U), table[at]
+
+
 OUT = pa.schema([("bucket", pa.int32()), ("links", pa.bool_()), ("data", pa.binary())])
 
 
-def _signature_batches(width: int, num: int, den: int, buckets: int):
+def _frequent(texts: DataFrame, width: int) -> np.ndarray:
+    """Shingles common in a sample of the texts, at most COMMON_MOST.
+
+    Signatures leave them out: what two sets differ in outside any fixed list of features is no
+    more than what they differ in at all, so no pair is lost whatever the list is; but passages
+    that many texts share no longer fill partitions alone.
+    """
+
+    def run(it):
+        for batch in it:
+            t = _utf8(batch.column(0))
+            for lo, hi in shingles.batches(t):
+                f, n = np.unique(shingles.sets(t[lo:hi], width)[0], return_counts=True)
+                f, n = f[n > 1], n[n > 1]  # a shingle once in a batch is rarely common
+                yield pa.RecordBatch.from_arrays([pa.array(f.view(np.int64)), pa.array(n, pa.int64())], names=["f", "n"])
+
+    counts = texts.select("text").sample(COMMON_SHARE, seed=3).mapInArrow(run, "f long, n long").groupBy("f").agg(F.sum("n").alias("n"))
+    top = counts.where(F.col("n") >= COMMON_LEAST).orderBy(F.desc("n"), "f").limit(COMMON_MOST).collect()
+    return np.array(sorted(r.f for r in top), np.int64).view(U)
+
+
+def _signature_batches(width: int, num: int, den: int, buckets: int, common: np.ndarray):
     def run(it):
         bands = Bands(num, den)
         for batch in it:
@@ -143,7 +187,7 @@ def _signature_batches(width: int, num: int, den: int, buckets: int):
                 once[distinct] = True
                 keep = np.repeat(once, np.diff(at))
                 sizes = np.where(once, np.diff(at), 0)
-                sig, holder = signatures(features[keep], np.concatenate(([0], np.cumsum(sizes))), bands)
+                sig, holder = signatures(features[keep], np.concatenate(([0], np.cumsum(sizes))), bands, common)
                 if not len(sig):
                     continue
                 v = vertex[holder]
@@ -153,7 +197,7 @@ def _signature_batches(width: int, num: int, den: int, buckets: int):
                 order = np.argsort(to, kind="stable")
                 sig, v, to = sig[order], v[order], to[order]
                 cut = np.flatnonzero(np.concatenate(([True], to[1:] != to[:-1], [True])))
-                rows = [(int(to[a]), False, np.stack([sig[a:b].view(np.int64), v[a:b]]).tobytes()) for a, b in zip(cut[:-1], cut[1:], strict=True)]
+                rows = [(int(to[a]), False, packed(sig[a:b], v[a:b])) for a, b in zip(cut[:-1], cut[1:], strict=True)]
                 if len(pairs):
                     rows.append((int(abs(int(pairs[0, 0])) % buckets), True, pairs.tobytes()))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), OUT.types, strict=True)], schema=OUT)
@@ -169,11 +213,11 @@ def _candidate_links(it):
             if is_links:
                 known.append(np.frombuffer(data, np.int64).reshape(-1, 2))
             else:
-                s, v = np.frombuffer(data, np.int64).reshape(2, -1)
+                s, v = unpacked(data)
                 sig.append(s)
                 vertex.append(v)
     if sig:
-        known.append(_links(np.concatenate(sig).view(U), np.concatenate(vertex))[0])
+        known.append(_links(np.concatenate(sig), np.concatenate(vertex))[0])
     if known:
         pairs = np.unique(np.concatenate(known), axis=0)
         for i in range(0, len(pairs), 1 << 18):
@@ -310,9 +354,8 @@ def classes(docs: DataFrame, width: int = 3, num: int = 9, den: int = 10, task_s
     slim = ids.mapInArrow(_slim_batches(width), SLIM.replace("row long", "row struct<row:long,doc_id:long>"))
     slim = written(slim.select("row.row", "row.doc_id", "n_shingles", "vertex", "check"))
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    buckets = parts * 4
-    packed = texts.select("text").mapInArrow(_signature_batches(width, num, den, buckets), "bucket int, links boolean, data binary")
-    links = packed.repartition(parts, "bucket").mapInArrow(_candidate_links, "a long, b long")
+    found = texts.select("text").mapInArrow(_signature_batches(width, num, den, parts, _frequent(texts, width)), "bucket int, links boolean, data binary")
+    links = found.repartition(parts, "bucket").mapInArrow(_candidate_links, "a long, b long")
     cc = written(components(links))
     sets = written(slim.where("n_shingles > 0").groupBy("vertex", "check").agg(F.first("n_shingles").alias("n"), F.min_by("row", F.struct(F.col("doc_id").isNull(), "row")).alias("row")))
     members = written(sets.join(cc, "vertex").select("vertex", "check", "n", "root", "row"))

@@ -106,3 +106,17 @@ def test_hashed_sets_agree_with_word_sets():
     texts = [b"", b"a", b"A b", b"a b c", b"  b\tc d\x0be "]
     _, at = shingles.sets(texts, 3)
     assert np.diff(at).tolist() == [0, 1, 1, 1, 2]
+
+
+def test_common_shingles_stay_out_without_loss(frame, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "COMMON_SHARE", 1.0)
+    monkeypatch.setattr(jaccard_join, "COMMON_LEAST", 3)
+    texts = near_copies(9)
+    assert got(jaccard_join.join(frame(texts))) == brute(list(enumerate(texts)))
+
+
+def test_packed_signatures():
+    r = np.random.default_rng(1)
+    sig, v = r.integers(0, 1 << 63, 1000, dtype=np.uint64), r.integers(-(1 << 62), 1 << 62, 50)[r.integers(0, 50, 1000)]
+    s, w = jaccard_join.unpacked(jaccard_join.packed(sig, v))
+    assert (w == v).all() and (s >> np.uint64(16) == sig >> np.uint64(16)).all()
