@@ -33,6 +33,11 @@ def excess(x: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
     return e * e
 
 
+def slack(tau):
+    """A threshold widened by what sums of doubles may be off; it only ever keeps more."""
+    return tau * (1 + 1e-9) + 1e-9
+
+
 def banded_block(q: np.ndarray, segments: np.ndarray, rho: int, tau: float | np.ndarray = INF, count: Counter | None = None) -> np.ndarray:
     """Banded distances of ``q`` to each row of ``segments``; inf for rows that provably exceed ``tau``.
 
@@ -45,26 +50,25 @@ def banded_block(q: np.ndarray, segments: np.ndarray, rho: int, tau: float | np.
     if not n:
         return out
     live = np.arange(n)
-    tau = np.broadcast_to(np.asarray(tau, float), n)
-    padded = np.concatenate((np.full((n, rho), np.nan), segments, np.full((n, rho), np.nan)), 1)
+    tau = slack(np.broadcast_to(np.asarray(tau, float), n))
     row = np.full((n, width + 1), INF)  # one cell more for the step from above
     row[:, rho] = 0.0
     for i in range(d):
         if count is not None:
             count["cells"] += len(live) * width
-        gap = padded[:, i : i + width] - q[i]
+        lo, hi = max(0, rho - i), min(width, d - i + rho)  # cells inside the segment
+        gap = segments[:, i + lo - rho : i + hi - rho] - q[i]
         cost = gap * gap
-        cost[np.isnan(cost)] = INF
-        base = np.minimum(row[:, :width], row[:, 1:]) + cost
+        # new[o] = min(base[o], new[o-1]) + cost[o]: a running minimum once the running cost is taken off
+        run = np.cumsum(cost, 1)
+        base = np.minimum(row[:, lo:hi], row[:, lo + 1 : hi + 1])
         new = np.full_like(row, INF)
-        new[:, 0] = base[:, 0]
-        for o in range(1, width):
-            new[:, o] = np.minimum(base[:, o], new[:, o - 1] + cost[:, o])
+        new[:, lo:hi] = np.minimum.accumulate(base - run + cost, 1) + run
         row = new
         if i % 4 == 3 and i + 1 < d:
             keep = row.min(1) <= tau[live]
             if not keep.all():
-                live, row, padded = live[keep], row[keep], padded[keep]
+                live, row, segments = live[keep], row[keep], segments[keep]
                 if not len(live):
                     return out
     out[live] = row[:, rho]
@@ -241,7 +245,7 @@ def knn(c: np.ndarray, probe: np.ndarray, d: int, k: int, last: int, rho: int, l
         if carried is not None:
             old = carried[(carried >= base) & (carried <= starts[-1])] - base
         tau = threshold(own, of, k, mode, old)
-        keep = starts[own <= tau]
+        keep = starts[own <= slack(tau)]
         info |= {"survivors": len(keep), "tau": tau}
         dist = np.concatenate([banded_block(q, segs[keep[i : i + 4096]], rho, tau, count) for i in range(0, len(keep), 4096)]) if len(keep) else np.zeros(0)
     best = smallest(dist, keep, k)
@@ -263,7 +267,8 @@ def cascade(c: np.ndarray, probe: np.ndarray, d: int, k: int, last: int, rho: in
         worst = -heap[0][0] if len(heap) == k else INF
         s = segs[t]
         cheap = (s[0] - q[0]) ** 2 + ((s[-1] - q[-1]) ** 2 if d > 1 else 0.0)
-        if cheap > worst or excess(s, lo, hi).sum() > worst or excess(q, clo[t : t + d], chi[t : t + d]).sum() > worst:
+        wide = slack(worst)
+        if cheap > wide or excess(s, lo, hi).sum() > wide or excess(q, clo[t : t + d], chi[t : t + d]).sum() > wide:
             continue
         dist = banded_block(q, s[None], rho, worst, count)[0]
         if dist < worst and np.isfinite(dist):
