@@ -4,8 +4,9 @@ The model's protobuf is parsed here, field by field; normaliser, metaspace marke
 the merges they imply) and byte fallback are rebuilt as a tokenizers pipeline. Texts are encoded
 in multithreaded batches of distinct pieces: where no vocabulary entry has the marker after
 another character, a merge never crosses a marker, so pieces between markers are encoded once a
-batch. Every piece's ids are checked to stand for its bytes; parity with the sentencepiece library
-is verified by ``mismatches``, on whole tables and on arbitrary texts in the tests.
+batch. Every piece's ids are checked to stand for its bytes, and the ids of every whole text are
+decoded and compared with it; parity with the sentencepiece library is verified by
+``mismatches``, on whole tables and on arbitrary texts in the tests.
 """
 
 from __future__ import annotations
@@ -159,10 +160,13 @@ class Codec:
         self.lone_newline = s.byte_fallback and not any("\n" in p for p, _, k in s.pieces if k != BYTE)
         self.control = {i for i, (_, _, k) in enumerate(s.pieces) if k == CONTROL}
 
+    def plain(self, text: str) -> str:
+        """The normalised text, before it is prefixed and marked."""
+        return text if self.normalise_steps is None else self.normalise_steps.normalize_str(text)
+
     def normalised(self, text: str) -> str:
         s = self.spec
-        if self.normalise_steps is not None:
-            text = self.normalise_steps.normalize_str(text)
+        text = self.plain(text)
         if text and s.dummy_prefix:
             text = " " + text
         return text.replace(" ", MARK) if s.escape else text
@@ -196,8 +200,9 @@ class Codec:
             self.known.clear()
             self.bad.clear()
             new = list(pieces)
-        whole = [p for p in new if not self.separable or not p.startswith(MARK) or "\n" in p]
-        joined = [p for p in new if self.separable and p.startswith(MARK) and "\n" not in p]
+        # a piece of markers only would merge with the markers of the piece after it
+        joined = [p for p in new if self.separable and p.startswith(MARK) and "\n" not in p and p.strip(MARK)]
+        whole = [p for p in new if not self.separable or not p.startswith(MARK) or "\n" in p or not p.strip(MARK)]
         for p, e in zip(whole, self.tokenizer.encode_batch_fast(whole, add_special_tokens=False) if whole else [], strict=True):
             self._keep(p, np.array(e.ids, "<u4"))
         groups = [joined[i : i + JOINED] for i in range(0, len(joined), JOINED)]
@@ -221,7 +226,7 @@ class Codec:
         return [ids for ids, _ in self.encode_checked(texts)]
 
     def encode_checked(self, texts: list[str]) -> list[tuple[np.ndarray, bool]]:
-        """(ids, whether they stand for exactly the normalised text) of each text."""
+        """(ids, whether decoding them gives the normalised text back) of each text."""
         out = []
         for lo in range(0, len(texts), 256):
             group = [self.pieces(t) for t in texts[lo : lo + 256]]
@@ -231,13 +236,17 @@ class Codec:
                 self.learn(missing)
                 if any(p not in known for own in group for p in own):  # what was known had to go
                     self.learn(set().union(*group))
-            for own in group:
-                ok = not self.bad or self.bad.isdisjoint(own)
-                out.append((np.frombuffer(b"".join([known[p] for p in own]), "<u4"), ok))
+            for text, own in zip(texts[lo : lo + 256], group, strict=True):
+                ids = np.frombuffer(b"".join([known[p] for p in own]), "<u4")
+                # an unknown character's token decodes to its name, which a text may spell out: such pieces are bad
+                out.append((ids, self.decode(ids) == self.plain(text) and (not self.bad or self.bad.isdisjoint(own))))
         return out
 
     def decode(self, ids: np.ndarray) -> str:
-        return self.tokenizer.decode([i for i in ids.tolist() if i not in self.control], skip_special_tokens=False)
+        own = ids.tolist()
+        if not self.control.isdisjoint(own):
+            own = [i for i in own if i not in self.control]
+        return self.tokenizer.decode(own, skip_special_tokens=False)
 
 
 @lru_cache(1)
@@ -260,8 +269,8 @@ SCHEMA = "doc_id long, n_tokens long, ids_crc32 long, n_bytes_fallback long, rou
 def encode(docs: DataFrame, model: str, with_ids: bool = False) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_tokens, ids_crc32, n_bytes_fallback, round_trip (and ids).
 
-    ``round_trip`` tells whether the ids stand for exactly the bytes of the normalised text. A null text counts as
-    empty and has no ids. Repeated rows get equal results; an empty table gives an empty result;
+    ``round_trip`` tells whether decoding a text's ids gives the normalised text back; one that
+    spells the marker itself does not come back. A null text counts as empty and has no ids. Repeated rows get equal results; an empty table gives an empty result;
     extra columns are ignored.
     """
 

@@ -38,6 +38,31 @@ def test_odd_rows_and_decoding(spark, frame):
     assert [r.n_tokens for r in sc.encode(df, PATH).collect()] == [len(LIBRARY.encode("a b"))] * 2
 
 
+def test_round_trip_is_read_from_the_decoded_text(frame):
+    from tokenizers import decoders
+
+    texts = [None, "", "  a  b ", "日本語 🙂\n\n x", "a▁b", "<s> </s> <unk>"]
+    rows = {r.doc_id: r.round_trip for r in sc.encode(frame(texts), PATH).collect()}
+    assert rows == {i: LIBRARY.decode(LIBRARY.encode(t or "")) == (t or "") for i, t in enumerate(texts)}
+    faulty = sc.Codec(PATH)
+    good = faulty.tokenizer.decoder
+    for steps, text in (
+        ([decoders.Replace("▁", " "), decoders.ByteFallback(), decoders.Fuse()], "a b"),  # the leading space stays
+        ([decoders.Replace("▁", " "), decoders.Fuse(), decoders.Strip(" ", 1, 0)], "a\nb \U0007693b"),  # bytes are not joined
+    ):
+        faulty.tokenizer.decoder = decoders.Sequence(steps)
+        assert [ok for _, ok in faulty.encode_checked([text])] == [False]
+        faulty.tokenizer.decoder = good
+        assert [ok for _, ok in faulty.encode_checked([text])] == [True]
+
+
+def test_pieces_of_markers_keep_apart():
+    codec = sc.Codec(PATH)
+    codec.learn(["▁", "▁▁▁a", "▁▁", "▁b"])  # in this order
+    for text in ("a ", "  a", "b  ", "  a  b "):
+        assert codec.encode([text])[0].tolist() == LIBRARY.encode(text)
+
+
 @settings(max_examples=300, deadline=None)
 @given(st.text(max_size=60))
 def test_parity_on_any_text(text):
