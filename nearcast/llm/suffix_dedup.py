@@ -208,8 +208,7 @@ def _anchors(length: int, buckets: int, doc_buckets: int, hot: np.ndarray):
 
 
 def _found(ids, texts, length, hot) -> dict | None:
-    longest = max(map(len, texts), default=0)
-    if longest >= 1 << 24:  # positions within a batch are packed in 24 bits: long texts in overlapping cuts
+    if sum(map(len, texts)) >= 1 << 24:  # positions within a batch are packed in 24 bits: text by text, long ones in overlapping cuts
         return _found_long(ids, texts, length, hot)
     found = occurrences(texts, length, hot)
     if found is None:
@@ -219,7 +218,7 @@ def _found(ids, texts, length, hot) -> dict | None:
 
 
 def _found_long(ids, texts, length, hot) -> dict | None:
-    """As ``_found`` for one very long text: cuts that overlap by all but one byte of a window."""
+    """As ``_found``, text by text; a very long one in cuts that overlap by all but one byte of a window."""
     parts, cut = [], (1 << 24) - (1 << 12)
     key = text_key(texts)
     for i, t in enumerate(texts):

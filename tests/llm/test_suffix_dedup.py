@@ -100,3 +100,18 @@ def test_suffix_array_against_sorting():
             while n < min(len(x), len(y)) and x[n] == y[n]:
                 n += 1
             assert lcp[i] == n
+
+
+def test_long_text_behind_others_in_a_batch():
+    """Together they pass 24 bits of positions, though no text does: windows of the end keep their anchors."""
+    r = random.Random(11)
+    passage = r.randbytes(5_000)
+    ids, texts = np.array([1, 2, 3]), [r.randbytes(3_000_000), r.randbytes(15_000_000) + passage, passage]
+    x = suffix_dedup._found(ids, texts, 100, None)
+
+    def of(d, first):
+        own = (x["d"] == d) & (x["s"] >= first)
+        return {(int(s) - first, int(n), int(g), int(c)) for s, n, g, c in zip(x["s"][own], x["n"][own], x["g"][own], x["c"][own], strict=True)}
+
+    assert len(of(3, 0) - of(2, 15_000_000)) <= 1  # the run that begins before the passage
+    assert len(of(3, 0)) > 50
