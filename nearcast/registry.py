@@ -1,7 +1,7 @@
 """All queries by name, with their oracle SQL where SQL can express them.
 
 Queries run over whole views. Search queries use the small parameter set so that the relational
-oracle can follow; the bench uses the full one.
+oracle can follow; the bench and the experiment workloads use the full one.
 """
 
 from __future__ import annotations
@@ -490,15 +490,16 @@ query("capacity", f"SELECT count(*) AS sensors, sum(n)::BIGINT AS points, {_byte
 
 # --- experiment workloads -----------------------------------------------------------------------------------
 
-query("w1_search_time")(lambda s, d: wl.search_time(s, wl.li_flag_day(s, d), P, (2, 8), ("index", "scan", "scan_full")))
+_far = PAPER.but(horizons=(1, 5, 10, 15, 20, 25, 30))
+query("w1_search_time")(lambda s, d: wl.search_time(s, wl.li_flag_day(s, d), PAPER))
 query("w2_filter_power")(lambda s, d: wl.filter_power(wl.li_flag_day(s, d)))
 query("w3_bound_cost")(lambda s, d: wl.bound_cost(s, wl.li_flag_day(s, d), PAPER, 5))
-query("w4_accuracy_offline")(lambda s, d: wl.accuracy(series.planted(wl.li_flag_day(s, d), 7, 40, 5), P.but(horizons=(1, 5)), ("projected_gp", "sgd_robust"), 10))
-query("w5_accuracy_online")(lambda s, d: wl.accuracy(series.planted(wl.li_flag_day(s, d), 7, 40, 5), P.but(horizons=(1, 5)), ("lazy_knn", "seasonal_tail"), 10))
-query("w6_ablation")(lambda s, d: wl.ablation(series.planted(wl.li_flag_day(s, d), 7, 40, 0, 2_450), P, 10, ("mean",)))
-query("w7_running_time")(lambda s, d: wl.running_time(s, wl.li_flag_day(s, d), P, ("projected_gp", "lazy_knn", "online_robust"), 3))
-query("w8_scalability")(lambda s, d: wl.scalability(s, wl.li_flag_day(s, d), P, (1, 4)))
-query("w9_active_points")(lambda s, d: wl.active_points(series.planted(wl.li_flag_day(s, d), 7, 40, 5), (8, 32), 1, 20))
+query("w4_accuracy_offline")(lambda s, d: wl.accuracy(series.planted(wl.li_flag_day(s, d), 7, 40, 5), _far, wl.OFFLINE, 200))
+query("w5_accuracy_online")(lambda s, d: wl.accuracy(series.planted(wl.li_flag_day(s, d), 7, 40, 5), _far, wl.ONLINE, 200))
+query("w6_ablation")(lambda s, d: wl.ablation(series.planted(wl.li_flag_day(s, d), 7, 40, 0, 2_450), PAPER, 200, ("mean", "gp")))
+query("w7_running_time")(lambda s, d: wl.running_time(s, wl.li_flag_day(s, d), PAPER, wl.OFFLINE + wl.ONLINE, 200))
+query("w8_scalability")(lambda s, d: wl.scalability(s, wl.li_flag_day(s, d), PAPER, (1, 4, 40)))
+query("w9_active_points")(lambda s, d: wl.active_points(series.planted(wl.li_flag_day(s, d), 7, 40, 5), (8, 16, 32, 64, 128), 1, 200))
 
 for _name, (_f, _sql) in relational.QUERIES.items():
     query(_name, _sql)(_f)

@@ -112,14 +112,16 @@ def _timed(make) -> tuple[float, int]:
 # --- experiment workloads; each returns one row per setting ------------------------------------
 
 
-def search_time(spark: SparkSession, df: DataFrame, p: Params = PAPER, ks=(8, 16, 32, 64, 128), strategies=("index", "scan", "scan_full", "cascade")) -> DataFrame:
-    """W1: seconds of one search step of all sensors, by strategy and k."""
+def search_time(spark: SparkSession, df: DataFrame, p: Params = PAPER, ks=(8, 16, 32, 64, 128), strategies=("index", "scan", "scan_full", "cascade"), steps: int = 100) -> DataFrame:
+    """W1: seconds of one search step of all sensors, by strategy and k; ``continuous`` is the mean of ``steps`` steps."""
     req = search.random_requests(df, p)
     rows = []
     for k in ks:
         for s in strategies:
             sec, n = _timed(lambda s=s, k=k: search.suffix_knn(df, req, p.but(ks=(k,)), s))
             rows.append((s, k, sec, n))
+        sec, n = _timed(lambda k=k: search.continuous(df, p.but(ks=(k,)), steps))
+        rows.append(("continuous", k, sec / steps, n))
     return spark.createDataFrame(rows, "strategy string, k int, seconds double, rows long")
 
 
