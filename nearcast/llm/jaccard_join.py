@@ -441,13 +441,19 @@ def join(docs: DataFrame, width: int = 3, num: int = 9, den: int = 10, **limits:
 
 
 def one_of_each(docs: DataFrame, width: int = 5, num: int = 8, den: int = 10) -> DataFrame:
-    """``docs`` with one row of each component (its smallest doc_id), columns unchanged.
+    """``docs`` with one row of each component, columns unchanged.
 
-    Rows with an empty set all stay. Ids to drop are joined by broadcast when few, else by shuffle.
+    The row with the smallest doc_id stays, any doc_id before a null one, and of equal ones the
+    first row. Rows, not doc_ids, are told apart: repeated and null ids lose nothing else. Rows
+    with an empty set all stay. Rows to drop are joined by broadcast when few, else by shuffle.
     """
-    found = written(join(docs, width, num, den).where("component_id != doc_id").select(F.col("doc_id").alias("__drop")).distinct())
-    side = F.broadcast(found) if found.count() <= BROADCAST_ROWS else found
-    return docs.join(side, docs["doc_id"] == side["__drop"], "left_anti")
+    keyed = written(docs.withColumn("__row", F.monotonically_increasing_id()))  # once: every read sees the same keys
+    found = written(join(keyed.select(F.col("__row").alias("doc_id"), "text"), width, num, den).select(F.col("doc_id").alias("__row"), "component_id"))
+    own = found.join(keyed.select("__row", "doc_id"), "__row")
+    least = own.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "__row")).alias("stays"))
+    drops = written(found.select("__row").join(least.select(F.col("stays.__row").alias("__row")), "__row", "left_anti"))
+    side = F.broadcast(drops) if drops.count() <= BROADCAST_ROWS else drops
+    return keyed.join(side, "__row", "left_anti").select(*docs.columns)
 
 
 def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

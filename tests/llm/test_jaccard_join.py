@@ -85,6 +85,13 @@ def test_stage_keeps_one_of_each(frame):
     assert out.columns == ["doc_id", "text", "lang", "source", "n_chars"]
 
 
+def test_stage_tells_rows_apart_where_ids_repeat_or_miss(spark):
+    copy, clean, other = "a b c d e f g", "q r s t u v w", "h i j k l m n"
+    rows = [(1, copy), (5, copy), (5, clean), (2, other), (2, other), (None, copy), (None, "z y x w v u t"), (None, "z y x w v u t")]
+    out = jaccard_join.one_of_each(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(map(tuple, out.collect()), key=str) == sorted([(1, copy), (5, clean), (2, other), (None, "z y x w v u t")], key=str)
+
+
 @pytest.mark.parametrize(("num", "den"), [(9, 10), (8, 10)])
 def test_similar_sets_share_a_signature(num, den):
     r = np.random.default_rng(3)
