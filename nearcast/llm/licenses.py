@@ -2,7 +2,9 @@
 
 A text is compared as a whole, by paragraph and by line. ``|A| + |B|`` bounds the coefficient,
 so a unit of n bigrams meets only templates of between ``n t / (2 - t)`` and ``n (2 - t) / t``
-bigrams, t being the threshold. Everything is one pass of DataFrame functions over the rows:
+bigrams, t being the threshold. A unit that reaches the threshold misses only a few of a
+template's bigrams, so it has one of any larger choice of them (``markers``); one expression for
+all of these clears texts before any unit is built, then units before any set is. Everything is one pass of DataFrame functions over the rows:
 no shuffle, no Python on the executors. The templates ride in the plan as a literal; their
 number and length are parameters, not data.
 """
@@ -18,7 +20,7 @@ from pyspark.sql import functions as F
 from nearcast.llm.common import documents, text_or_empty
 
 THRESHOLD = 0.8
-#: Short licence notices as their stewards publish them.
+#: Licence notices, and whole short licences, as their stewards publish them.
 TEMPLATES: list[tuple[str, str]] = [
     ("MIT", "Released under the MIT License."),
     ("MIT", "Licensed under the MIT License."),
@@ -41,6 +43,12 @@ TEMPLATES: list[tuple[str, str]] = [
     ("CC-BY-SA-4.0", "Licensed under CC BY-SA 4.0."),
     ("CC-BY-NC-4.0", "Licensed under CC BY-NC 4.0."),
     ("CC-BY-NC-4.0", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License."),
+    ("MIT", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."),
+    ("ISC", "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. THE SOFTWARE IS PROVIDED \"AS IS\" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE."),
+    ("BSD-2-Clause", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."),
+    ("BSD-3-Clause", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. 3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission. THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."),
+    ("Zlib", "This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions: 1. The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required. 2. Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software. 3. This notice may not be removed or altered from any source distribution."),
+    ("Unlicense", "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means. In jurisdictions that recognize copyright laws, the author or authors of this software dedicate any and all copyright interest in the software to the public domain. We make this dedication for the benefit of the public at large and to the detriment of our heirs and successors. We intend this dedication to be an overt act of relinquishment in perpetuity of all present and future rights to this software under copyright law. THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."),
 ]
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -60,6 +68,32 @@ def bounds(size: int, threshold: float) -> tuple[int, int]:
     return math.ceil(size * threshold / (2 - threshold) - 1e-9), math.floor(size * (2 - threshold) / threshold + 1e-9)
 
 
+def markers(templates: list[tuple[str, str]], threshold: float) -> list[str]:
+    """Bigrams of which every unit that matches a template has one.
+
+    A unit of ``lo`` bigrams at least has ``t (lo + n) / 2`` of a template's n, so it misses no more
+    than the others; of one bigram more than that it has at least one. Bigrams with long words,
+    which are rarer, are chosen.
+    """
+    chosen = set()
+    for _, text in templates:
+        grams = bigrams_of(text)
+        lo, _ = bounds(len(grams), threshold)
+        misses = len(grams) - math.ceil(threshold * (max(lo, 1) + len(grams)) / 2 - 1e-9)
+        chosen |= set(sorted(grams, key=lambda g: (-max(map(len, g.split())), g))[: misses + 1])
+    return sorted(chosen)
+
+
+def marker_pattern(templates: list[tuple[str, str]], threshold: float) -> str:
+    """One expression for all markers, tried at the start of a word only and letter by letter first."""
+    tree: dict[str, dict[str, list[str]]] = {}
+    for gram in markers(templates, threshold):
+        a, b = gram.split()
+        tree.setdefault(a[0], {}).setdefault(a[1:], []).append(b)
+    first = [x + "(?:" + "|".join(f"{rest}[^a-z0-9]+(?:{'|'.join(b)})" for rest, b in sorted(more.items())) + ")" for x, more in sorted(tree.items())]
+    return "(?<![a-z0-9])(?:" + "|".join(first) + ")(?![a-z0-9])"
+
+
 def _literal(templates: list[tuple[str, str]], threshold: float) -> Column:
     rows = []
     for name, text in templates:
@@ -70,7 +104,7 @@ def _literal(templates: list[tuple[str, str]], threshold: float) -> Column:
 
 
 def scan(docs: DataFrame, templates: list[tuple[str, str]] = TEMPLATES, threshold: float = THRESHOLD) -> DataFrame:
-    """One row per row of ``docs``: doc_id, license, dice, n_matches, licenses, start_line.
+    """One row per row of ``docs``: doc_id, license, dice, n_matches, licenses.
 
     ``license`` is the template's name with the largest coefficient (ties: the smaller name),
     null if none reaches the threshold; ``licenses`` are all the names found, sorted;
@@ -96,14 +130,18 @@ def scan(docs: DataFrame, templates: list[tuple[str, str]] = TEMPLATES, threshol
 
     most = max(hi for _, hi in sizes)
     # distinct words - 1 <= distinct bigrams: a cheap bound that clears running text before any pair is built
-    near = F.filter(units, lambda u: (F.length(u) <= most * 4) | (F.size(F.array_distinct(F.split(u, " "))) - 1 <= most))
+    marker = marker_pattern(templates, threshold)
+    near = F.filter(units, lambda u: F.rlike(u, F.lit(marker)) & ((F.length(u) <= most * 4) | (F.size(F.array_distinct(F.split(u, " "))) - 1 <= most)))
     sets = F.transform(near, grams)
     hits = F.flatten(F.transform(sets, lambda s: F.transform(
         F.filter(F.col("__templates"), lambda t: (F.size(s) >= t["lo"]) & (F.size(s) <= t["hi"]) & (F.size(s) > 0)),
         lambda t: F.struct((F.lit(2.0) * F.size(F.array_intersect(s, t["grams"])) / (F.size(s) + F.size(t["grams"]))).alias("dice"), t["name"].alias("name")),
     )))
-    found = docs.select("doc_id", F.lit(None).alias("__x"), text_or_empty().alias("text")).drop("__x").select("doc_id", "text", table.alias("__templates"))
-    found = found.select("doc_id", F.filter(hits, lambda h: h["dice"] >= threshold - 1e-12).alias("hits"))
+    found = docs.select("doc_id", text_or_empty().alias("text"), table.alias("__templates"))
+    # lower() maps A-Z as the scan does; what else it maps can only let more texts through
+    none = F.array().cast("array<struct<dice:double,name:string>>")
+    good = F.filter(hits, lambda h: h["dice"] >= threshold - 1e-12)
+    found = found.select("doc_id", F.when(F.lower("text").rlike(marker), good).otherwise(none).alias("hits"))
     best = F.array_min(F.transform("hits", lambda h: F.struct((-h["dice"]).alias("d"), h["name"].alias("name"))))
     return found.select(
         "doc_id", best["name"].alias("license"), F.round(-best["d"], 6).alias("dice"), F.size("hits").cast("long").alias("n_matches"),

@@ -1,4 +1,5 @@
 import hashlib
+import random
 import re
 import zlib
 
@@ -103,6 +104,22 @@ def brute_scan(text, threshold=licenses.THRESHOLD):
     return best[1], None if best[0] is None else round(-best[0], 6), len(hits), ",".join(sorted({n for _, n in hits}))
 
 
+def test_every_match_has_a_marker():
+    """Templates with words changed, dropped and added: whatever still reaches the threshold passes the prefilter."""
+    r, pattern, near = random.Random(4), re.compile(licenses.marker_pattern(licenses.TEMPLATES, licenses.THRESHOLD)), 0
+    for _, text in licenses.TEMPLATES:
+        own = set(licenses.bigrams_of(text))
+        for _ in range(60):
+            w = licenses.words_of(text)
+            for _ in range(r.randint(0, max(1, len(w) // 6))):
+                w[r.randrange(len(w))] = r.choice(["x", "", "of y"])
+            other = set(licenses.bigrams_of(" ".join(w)))
+            if other and 2 * len(own & other) >= licenses.THRESHOLD * (len(own) + len(other)):
+                near += 1
+                assert pattern.search(" ".join(" ".join(w).split()))
+    assert near > 300
+
+
 def test_license_scan(spark, frame):
     mit = licenses.TEMPLATES[2][1]
     texts = [None, "", "Released under the MIT License.", "text\n  LICENSED under the Apache license, version 2.0\nmore", mit, mit.replace(" the ", "\nthe "), "intro\n\n" + mit.replace("Software", "Work", 1) + "\n\nend", "word " * 30_000, "Licensed under CC BY-NC 4.0.\nReleased under the MIT License."]
