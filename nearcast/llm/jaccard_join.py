@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nearcast.llm import shingles
-from nearcast.llm.common import BROADCAST_ROWS, attach, documents, written
+from nearcast.llm.common import BROADCAST_ROWS, attach, documents, light, written
 from nearcast.llm.components import components
 
 U = np.uint64
@@ -35,6 +35,8 @@ COMMON_SHARE, COMMON_LEAST, COMMON_MOST = 0.02, 4, 65_536
 WEAK = 1
 #: Members and shingles of a candidate component that one task solves at once.
 TASK_SETS, TASK_SHINGLES = 8_192, 4_000_000
+#: Bytes of text whose signatures are made at once: more of them repeat within a larger batch.
+SIGNED = 2 << 20
 #: Bits of the bitmap that bounds a symmetric difference from below.
 SKETCH_BITS = 4_096
 
@@ -162,13 +164,12 @@ def _frequent(texts: DataFrame, width: int) -> np.ndarray:
 
     def run(it):
         for batch in it:
-            t = _utf8(batch.column(0))
-            for lo, hi in shingles.batches(t):
-                f, n = np.unique(shingles.sets(t[lo:hi], width)[0], return_counts=True)
+            for *_, t in shingles.sliced(batch.column(0), SIGNED):
+                f, n = np.unique(shingles.sets(t, width)[0], return_counts=True)
                 f, n = f[n > 1], n[n > 1]  # a shingle once in a batch is rarely common
                 yield pa.RecordBatch.from_arrays([pa.array(f.view(np.int64)), pa.array(n, pa.int64())], names=["f", "n"])
 
-    counts = texts.select("text").sample(COMMON_SHARE, seed=3).mapInArrow(run, "f long, n long").groupBy("f").agg(F.sum("n").alias("n"))
+    counts = texts.select("text").sample(COMMON_SHARE, seed=3).mapInArrow(light(run), "f long, n long").groupBy("f").agg(F.sum("n").alias("n"))
     top = counts.where(F.col("n") >= COMMON_LEAST).orderBy(F.desc("n"), "f").limit(COMMON_MOST).collect()
     return np.array(sorted(r.f for r in top), np.int64).view(U)
 
@@ -177,10 +178,8 @@ def _signature_batches(width: int, num: int, den: int, buckets: int, common: np.
     def run(it):
         bands = Bands(num, den)
         for batch in it:
-            column = batch.column(0)
-            texts = _utf8(column)
-            for lo, hi in shingles.batches(texts):
-                features, at = shingles.sets(texts[lo:hi], width)
+            for *_, texts in shingles.sliced(batch.column(0), SIGNED):
+                features, at = shingles.sets(texts, width)
                 vertex = shingles.digests(features, at)[0].astype(np.int64)
                 distinct = np.unique(vertex, return_index=True)[1]  # equal sets once
                 once = np.zeros(len(vertex), bool)
@@ -230,9 +229,9 @@ SLIM = "row long, n_shingles long, vertex long, check long"
 def _slim_batches(width: int):
     def run(it):
         for batch in it:
-            texts, parts = _utf8(batch.column(1)), []
-            for lo, hi in shingles.batches(texts):
-                features, at = shingles.sets(texts[lo:hi], width)
+            parts = []
+            for *_, texts in shingles.sliced(batch.column(1)):
+                features, at = shingles.sets(texts, width)
                 a, b = shingles.digests(features, at)
                 parts.append((np.diff(at), a.astype(np.int64), b.astype(np.int64)))
             n, a, b = (np.concatenate(x) for x in zip(*parts, strict=True)) if parts else (np.zeros(0, np.int64),) * 3
@@ -351,11 +350,11 @@ def classes(docs: DataFrame, width: int = 3, num: int = 9, den: int = 10, task_s
     texts = docs.select("doc_id", F.col("text").cast("binary").alias("text"))
     numbered = texts.withColumn("row", F.monotonically_increasing_id())
     ids = numbered.select(F.struct("row", "doc_id").alias("row"), "text")
-    slim = ids.mapInArrow(_slim_batches(width), SLIM.replace("row long", "row struct<row:long,doc_id:long>"))
+    slim = ids.mapInArrow(light(_slim_batches(width)), SLIM.replace("row long", "row struct<row:long,doc_id:long>"))
     slim = written(slim.select("row.row", "row.doc_id", "n_shingles", "vertex", "check"))
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    found = texts.select("text").mapInArrow(_signature_batches(width, num, den, parts, _frequent(texts, width)), "bucket int, links boolean, data binary")
-    links = found.repartition(parts, "bucket").mapInArrow(_candidate_links, "a long, b long")
+    found = texts.select("text").mapInArrow(light(_signature_batches(width, num, den, parts, _frequent(texts, width))), "bucket int, links boolean, data binary")
+    links = found.repartition(parts, "bucket").mapInArrow(light(_candidate_links), "a long, b long")
     cc = written(components(links))
     sets = written(slim.where("n_shingles > 0").groupBy("vertex", "check").agg(F.first("n_shingles").alias("n"), F.min_by("row", F.struct(F.col("doc_id").isNull(), "row")).alias("row")))
     members = written(sets.join(cc, "vertex").select("vertex", "check", "n", "root", "row"))
@@ -383,7 +382,7 @@ def _solve(texts: DataFrame, rows: DataFrame, width: int, num: int, den: int, pa
     got = texts.join(side, texts["doc_id"].eqNullSafe(F.col("__id")))
     parts = int(texts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = got.select("unit", "side", "vertex", "check", "known", "text").repartition(parts, "unit").sortWithinPartitions("unit")
-    return dealt.mapInArrow(_solved(width, num, den, pairs), SOLVED)
+    return dealt.mapInArrow(light(_solved(width, num, den, pairs)), SOLVED)
 
 
 def _solve_large(texts, slim, members, width, num, den, task_sets, task_shingles) -> DataFrame:

@@ -6,8 +6,8 @@ words, with a penalty for each switch, labels spans; the language with the most
 best path is the text's. Texts whose best path provably never switches skip the recursion; the
 others run it together, one step for all texts at once.
 
-The trigram table has ``BUCKETS`` rows whatever the corpus; it is counted over at most SAMPLE
-labelled documents a language.
+The trigram table has ``BUCKETS`` rows a language whatever the corpus; it is counted over all
+labelled training texts, summed within each task before anything shuffles.
 """
 
 from __future__ import annotations
@@ -18,14 +18,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from nearcast.llm.common import documents, written
-from nearcast.llm.shingles import batches
+from nearcast.llm.common import documents, light
+from nearcast.llm.shingles import sliced
 from nearcast.llm.toxicity import held_out_of
 
 ASCII = re.compile(rb"[A-Za-z]")
-SAMPLE, BUCKETS, MOST_LANGUAGES = 3_000, 1 << 16, 64
+BUCKETS = 1 << 16
 SWITCH, SCRIPT_SHARE = 12.0, 0.01
 
 #: Letters in lower case and bytes of longer characters are words, all else separates.
@@ -173,34 +172,44 @@ class Model:
         return names, score, spans
 
 
+#: Languages whose counts a task holds before it passes them on.
+HELD = 64
+
+
 def _counts(it):
+    """Counts of trigrams and scripts of a task's texts, by language; one row a key and flush."""
+    held: dict[str, np.ndarray] = {}
+
+    def flush():
+        for name, n in held.items():
+            key = np.flatnonzero(n)
+            yield pa.RecordBatch.from_arrays([pa.array([name] * len(key), pa.string()), pa.array(key, pa.int64()), pa.array(n[key], pa.int64())], names=["lang", "key", "n"])
+        held.clear()
+
     for batch in it:
-        lang, texts = batch.column(0).to_pylist(), [t or b"" for t in batch.column(1).to_pylist()]
-        for lo, hi in batches(texts):
-            w = Words(texts[lo:hi])
+        lang = np.array(batch.column(0).to_pylist(), object)
+        for lo, hi, texts in sliced(batch.column(1)):
+            w = Words(texts)
+            inside = np.zeros(len(w.data) + 1, np.int8)
+            inside[w.begin] += 1
+            inside[w.end] -= 1
+            place = np.flatnonzero(np.cumsum(inside[:-1]))
             doc = np.repeat(np.arange(len(w.n)), w.n)
-            inside = np.repeat(np.arange(len(w.begin)), w.end - w.begin)
-            place = np.arange(len(inside)) - np.repeat(np.cumsum(w.end - w.begin) - (w.end - w.begin), w.end - w.begin) + w.begin[inside]
-            names = np.array(lang[lo:hi], object)
-            for name in sorted(set(lang[lo:hi])):
-                own = names[doc] == name
-                n = np.bincount(w.bucket[place[own[inside]]], minlength=BUCKETS)
-                s = np.bincount(w.script[own], minlength=OTHER + 1)
-                i, j = np.flatnonzero(n), np.flatnonzero(s)
-                key = np.concatenate((i, BUCKETS + j))
-                yield pa.RecordBatch.from_arrays([pa.array([name] * len(key), pa.string()), pa.array(key, pa.int64()), pa.array(np.concatenate((n[i], s[j])), pa.int64())], names=["lang", "key", "n"])
+            names, code = np.unique(lang[lo:hi].astype(str), return_inverse=True)
+            of_byte = np.repeat(code[doc], w.end - w.begin)
+            for k, name in enumerate(names.tolist()):
+                n = held.setdefault(name, np.zeros(BUCKETS + OTHER + 1, np.int64))
+                n[:BUCKETS] += np.bincount(w.bucket[place[of_byte == k]], minlength=BUCKETS)
+                n[BUCKETS:] += np.bincount(w.script[code[doc] == k], minlength=OTHER + 1)
+            if len(held) > HELD:
+                yield from flush()
+    yield from flush()
 
 
 def train(docs: DataFrame, parts: int = 3, rest: int = 1) -> Model:
     """From text and non-null lang of rows outside the held-out part."""
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out_of("doc_id", parts, rest))
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    ids = rows.select("doc_id", "lang").withColumn("__n", F.row_number().over(order)).where(F.col("__n") <= SAMPLE)
-    few = ids.groupBy("lang").agg(F.count(F.lit(1)).alias("c")).orderBy(F.desc("c"), "lang").limit(MOST_LANGUAGES)
-    ids = written(ids.join(F.broadcast(few.select("lang")), "lang").select(F.col("doc_id").alias("__id"), F.col("lang").alias("__lang")))
-    # at most SAMPLE * MOST_LANGUAGES ids
-    sample = rows.join(F.broadcast(ids), F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("lang") == F.col("__lang")))
-    counts = sample.select("lang", F.col("text").cast("binary").alias("text")).mapInArrow(_counts, "lang string, key long, n long")
+    counts = rows.select("lang", F.col("text").cast("binary").alias("text")).mapInArrow(light(_counts), "lang string, key long, n long")
     got = counts.groupBy("lang", "key").agg(F.sum("n").alias("n")).toPandas()
     languages = sorted(got.lang.unique())
     logp, scripts = np.zeros((len(languages), BUCKETS), np.float32), np.zeros((OTHER + 1, len(languages)))
@@ -226,9 +235,8 @@ def identify(docs: DataFrame, with_spans: bool = False) -> DataFrame:
     def run(it):
         m = shared.value
         for batch in it:
-            texts = [t or b"" for t in batch.column(1).to_pylist()]
-            for lo, hi in batches(texts):
-                names, score, spans = m.predict(texts[lo:hi])
+            for lo, hi, texts in sliced(batch.column(1)):
+                names, score, spans = m.predict(texts)
                 cols = [batch.column(0).slice(lo, hi - lo), pa.array(names, pa.string()), pa.array(score)]
                 if with_spans:
                     cols.append(pa.array([[{"first_word": a, "words": b, "lang": c} for a, b, c in s] for s in spans], pa.list_(pa.struct([("first_word", pa.int64()), ("words", pa.int64()), ("lang", pa.string())]))))
@@ -236,7 +244,7 @@ def identify(docs: DataFrame, with_spans: bool = False) -> DataFrame:
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
     more = ", spans array<struct<first_word: bigint, words: bigint, lang: string>>" if with_spans else ""
-    out = texts.mapInArrow(run, "doc_id long, lang_pred string, score double" + more)
+    out = texts.mapInArrow(light(run), "doc_id long, lang_pred string, score double" + more)
     return out.select("doc_id", held_out_of("doc_id", 3, 1).alias("held_out"), *out.columns[1:])
 
 

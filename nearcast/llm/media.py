@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearcast.llm.common import documents
+from nearcast.llm.common import documents, light
 
 UNIT, RATE = 64, 8_000
 
@@ -302,7 +302,7 @@ def store(docs: DataFrame, declared: str = "application/octet-stream", keep_medi
                 yield pa.RecordBatch.from_arrays(arrays[: 11 if keep_media else 10], names=names[: 11 if keep_media else 10])
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
-    return texts.mapInArrow(run, RECORD + (", media binary" if keep_media else ""))
+    return texts.mapInArrow(light(run), RECORD + (", media binary" if keep_media else ""))
 
 
 def inspect(blobs: DataFrame, key: str, data: str, declared: str) -> DataFrame:
@@ -324,7 +324,7 @@ def inspect(blobs: DataFrame, key: str, data: str, declared: str) -> DataFrame:
                     schema=pa.schema([("key", pa.string()), ("declared_type", pa.string()), ("media_type", pa.string()), ("corrected", pa.bool_()), ("parts", pa.list_(pa.struct([("offset", pa.int64()), ("length", pa.int64()), ("type", pa.string()), ("bytes", pa.binary())])))]),
                 )
 
-    return blobs.select(F.col(key).cast("string"), F.col(declared).cast("string"), F.col(data).cast("binary")).mapInArrow(run, schema)
+    return blobs.select(F.col(key).cast("string"), F.col(declared).cast("string"), F.col(data).cast("binary")).mapInArrow(light(run), schema)
 
 
 def op3_media(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearcast.llm.common import documents
+from nearcast.llm.common import documents, light
 
 WINDOW = 1024
 #: Open windows held at once by a task.
@@ -213,7 +213,7 @@ def pack(docs: DataFrame, tokenizer: str, window: int = WINDOW, with_ids: bool =
         packer.flush()
         yield closed()
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, SCHEMA + (", ids array<long>" if with_ids else ""))
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(light(run), SCHEMA + (", ids array<long>" if with_ids else ""))
 
 
 def default_tokenizer() -> str:

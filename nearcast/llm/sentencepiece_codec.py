@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearcast.llm.common import documents
+from nearcast.llm.common import documents, light
 
 MARK = "▁"
 #: Distinct pieces of text whose ids a task remembers.
@@ -288,7 +288,7 @@ def encode(docs: DataFrame, model: str, with_ids: bool = False) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "n_tokens", "ids_crc32", "n_bytes_fallback", "round_trip", "ids"][: len(cols)])
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return texts.mapInArrow(run, SCHEMA + (", ids array<long>" if with_ids else ""))
+    return texts.mapInArrow(light(run), SCHEMA + (", ids array<long>" if with_ids else ""))
 
 
 def decode(rows: DataFrame, model: str) -> DataFrame:
@@ -301,7 +301,7 @@ def decode(rows: DataFrame, model: str) -> DataFrame:
             text = [None if x is None else codec.decode(np.array(x, np.int64)) for x in ids]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(text, pa.string())], names=["doc_id", "text"])
 
-    return rows.select(F.col("doc_id").cast("long").alias("doc_id"), "ids").mapInArrow(run, "doc_id long, text string")
+    return rows.select(F.col("doc_id").cast("long").alias("doc_id"), "ids").mapInArrow(light(run), "doc_id long, text string")
 
 
 def default_model() -> str:

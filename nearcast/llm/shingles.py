@@ -8,6 +8,8 @@ Shingles are 64-bit hashes of whole words, not of prefixes.
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 U = np.uint64
 _rng = np.random.Generator(np.random.PCG64(7_919))
@@ -31,16 +33,26 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(33))
 
 
-_powers = [np.ones(1, U), np.ones(1, U)]
+#: Powers that a worker keeps; a longer batch (one long text) computes its own and drops them.
+KEPT_POWERS = 1 << 21
+_powers: list[np.ndarray] = []
+
+
+def _raised(n: int) -> list[np.ndarray]:
+    out = []
+    for base in (BASE, INVERSE):
+        p = np.full(n, base, U)
+        p[0] = 1
+        out.append(np.multiply.accumulate(p))
+    return out
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_powers[0]) < n:
-        size = max(n, 1 << 16)
-        for i, base in enumerate((BASE, INVERSE)):
-            p = np.full(size, base, U)
-            p[0] = 1
-            _powers[i] = np.multiply.accumulate(p)
+    if n > KEPT_POWERS:
+        up, down = _raised(n)
+        return up, down
+    if not _powers or len(_powers[0]) < n:
+        _powers[:] = _raised(min(KEPT_POWERS, max(2 * n, 1 << 16)))
     return _powers[0][:n], _powers[1][:n]
 
 
@@ -61,7 +73,10 @@ def words(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]
     begin, end = edge[::2], edge[1::2]
     up, down = powers(len(data))
     total = np.zeros(len(data) + 1, U)
-    np.cumsum(BYTE[data] * up, out=total[1:])
+    value = BYTE[data]
+    value *= up
+    np.cumsum(value, out=total[1:])
+    del value
     hashed = mix((total[end] - total[begin]) * down[begin] + (end - begin).astype(U))
     return hashed, np.searchsorted(begin, starts)
 
@@ -115,13 +130,27 @@ def digests(features: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return out[0], out[1]
 
 
-def batches(texts: list[bytes | None], most: int = 8 << 20):
+#: Bytes of text that a kernel takes at once: it holds some ten 64-bit numbers for each of them.
+BATCH = 1 << 20
+
+
+def batches(texts: list[bytes | None], most: int = BATCH):
     """Slices (lo, hi) of a list of texts with at most ``most`` bytes each, one text at least."""
-    lo, size = 0, 0
-    for i, t in enumerate(texts):
-        size += len(t or b"") + 1
-        if size >= most:
-            yield lo, i + 1
-            lo, size = i + 1, 0
-    if lo < len(texts):
-        yield lo, len(texts)
+    return cuts(np.array([len(t or b"") for t in texts], np.int64), most)
+
+
+def cuts(sizes: np.ndarray, most: int = BATCH):
+    """Slices (lo, hi) of consecutive sizes that sum up to ``most`` at most, one at least."""
+    ends, lo = np.cumsum(sizes + 1), 0
+    while lo < len(sizes):
+        base = int(ends[lo - 1]) if lo else 0
+        hi = max(lo + 1, int(np.searchsorted(ends, base + most, side="right")))
+        yield lo, hi
+        lo = hi
+
+
+def sliced(column: pa.Array, most: int = BATCH):
+    """(lo, hi, texts as bytes, null as empty) of slices of a column; only one slice is ever unpacked."""
+    column = column.cast(pa.binary())
+    for lo, hi in cuts(pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64), most):
+        yield lo, hi, [t or b"" for t in column.slice(lo, hi - lo).to_pylist()]

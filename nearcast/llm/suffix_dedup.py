@@ -29,13 +29,15 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nearcast.llm import suffix_sort
-from nearcast.llm.common import BROADCAST_ROWS, documents, written
-from nearcast.llm.shingles import INVERSE, batches, mix, powers
+from nearcast.llm.common import BROADCAST_ROWS, documents, light, written
+from nearcast.llm.shingles import INVERSE, mix, powers, sliced
 
 U = np.uint64
 LENGTH, GRAM = 100, 28
 #: Bytes of contexts that one suffix sort takes; groups of one anchor stay whole up to it.
 BLOCK = 2 << 20
+#: Bytes of text whose windows are hashed at once.
+HASHED = 2 << 20
 #: Sampled share of documents, and occurrences in it from which an anchor counts as hot.
 HOT_SHARE, HOT_COUNT, HOT_MOST = 0.01, 2_000, 4_096
 NONE = (1 << 63) - 1
@@ -190,9 +192,9 @@ def _ids(column) -> np.ndarray:
 def _anchors(length: int, buckets: int, doc_buckets: int, hot: np.ndarray):
     def run(it):
         for batch in it:
-            ids, texts = _ids(batch.column(0)), [t or b"" for t in batch.column(1).to_pylist()]
-            for lo, hi in batches(texts, 4 << 20):
-                found = _found(ids[lo:hi], texts[lo:hi], length, hot)
+            ids = _ids(batch.column(0))
+            for lo, hi, texts in sliced(batch.column(1), HASHED):
+                found = _found(ids[lo:hi], texts, length, hot)
                 if found is None:
                     continue
                 keep, rest = first_of_each(found)
@@ -421,7 +423,7 @@ def _listed(packed: DataFrame, fields) -> DataFrame | None:
                 seen.update(np.unique(_unpacked(data, fields)["d"]).tolist())
         yield pa.RecordBatch.from_arrays([pa.array(sorted(seen), pa.int64())], names=["__id"])
 
-    ids = written(packed.select("data").mapInArrow(run, "__id long").distinct().withColumn("__id", F.when(F.col("__id") != NONE, F.col("__id"))))
+    ids = written(packed.select("data").mapInArrow(light(run), "__id long").distinct().withColumn("__id", F.when(F.col("__id") != NONE, F.col("__id"))))
     return ids if ids.count() <= BROADCAST_ROWS else None
 
 
@@ -430,14 +432,13 @@ def _hot(texts: DataFrame, length: int, share: float, least: int) -> np.ndarray:
 
     def run(it):
         for batch in it:
-            parts = [t or b"" for t in batch.column(0).to_pylist()]
-            for lo, hi in batches(parts, 4 << 20):
-                found = _found(np.zeros(hi - lo, np.int64), parts[lo:hi], length, None)
+            for lo, hi, texts in sliced(batch.column(0), HASHED):
+                found = _found(np.zeros(hi - lo, np.int64), texts, length, None)
                 if found is not None:
                     g, n = np.unique(found["g"], return_counts=True)
                     yield pa.RecordBatch.from_arrays([pa.array(g[n > 1].view(np.int64)), pa.array(n[n > 1], pa.int64())], names=["g", "n"])
 
-    counts = texts.select("text").sample(share, seed=1).mapInArrow(run, "g long, n long").groupBy("g").agg(F.sum("n").alias("n"))
+    counts = texts.select("text").sample(share, seed=1).mapInArrow(light(run), "g long, n long").groupBy("g").agg(F.sum("n").alias("n"))
     top = counts.where(F.col("n") >= least).orderBy(F.desc("n"), "g").limit(HOT_MOST).collect()
     return np.array(sorted(r.g for r in top), np.int64).view(U)
 
@@ -448,11 +449,11 @@ def _spans(texts: DataFrame, length: int, block: int, share: float, least: int,
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     buckets = parts * 4
     hot = _hot(texts, length, share, least)
-    found = texts.mapInArrow(_anchors(length, buckets, doc_buckets, hot), KINDS)
-    first = written(found.repartition(parts, "bucket").mapInArrow(_classes(length, doc_buckets), KINDS))
+    found = texts.mapInArrow(light(_anchors(length, buckets, doc_buckets, hot)), KINDS)
+    first = written(found.repartition(parts, "bucket").mapInArrow(light(_classes(length, doc_buckets)), KINDS))
     asked = first.where(F.col("kind") == REQUEST)
-    contexts = _met(texts, asked, _listed(asked, FIELDS), doc_buckets).mapInArrow(_contexts(length, buckets), KINDS)
-    more = contexts.repartition(parts, "bucket").mapInArrow(_blocks(length, doc_buckets, block), KINDS)
+    contexts = _met(texts, asked, _listed(asked, FIELDS), doc_buckets).mapInArrow(light(_contexts(length, buckets)), KINDS)
+    more = contexts.repartition(parts, "bucket").mapInArrow(light(_blocks(length, doc_buckets, block)), KINDS)
     return first.where(F.col("kind") == SPAN).unionByName(written(more))
 
 
@@ -462,8 +463,8 @@ def _run(docs: DataFrame, with_text: bool, length: int, block: int, share: float
     spans = _spans(texts, length, block, share, least, doc_buckets)
     ids = _listed(spans, SPANS)
     if ids is None:
-        return _met(texts, spans, None, doc_buckets).mapInArrow(_results(with_text), RESULT)
-    touched = _met(texts, spans, ids, doc_buckets).mapInArrow(_results(with_text), RESULT)
+        return _met(texts, spans, None, doc_buckets).mapInArrow(light(_results(with_text)), RESULT)
+    touched = _met(texts, spans, ids, doc_buckets).mapInArrow(light(_results(with_text)), RESULT)
     rest = texts.join(F.broadcast(ids), texts["doc_id"].eqNullSafe(ids["__id"]), "left_anti")
     whole = F.coalesce("text", F.unhex(F.lit("")))
     rest = rest.select("doc_id", F.octet_length(whole).cast("long").alias("n_bytes"), F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), (whole if with_text else F.lit(None).cast("binary")).alias("kept"), F.sha2(whole, 256).alias("kept_sha256"), F.lit(None).cast("int").alias("h"))
@@ -488,7 +489,7 @@ def remove(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
     doc_buckets = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")) * 8 + 1
     spans = _spans(texts, length, BLOCK, HOT_SHARE, HOT_COUNT, doc_buckets)
-    per_doc = written(spans.select("data").mapInArrow(_unpack_spans, "__id long, __h int, a long, b long"))
+    per_doc = written(spans.select("data").mapInArrow(light(_unpack_spans), "__id long, __h int, a long, b long"))
     side = per_doc.groupBy("__id").agg(F.collect_list(F.struct("__h", "a", "b")).alias("__all")).withColumn("__id", F.when(F.col("__id") != NONE, F.col("__id")))
     if per_doc.count() <= BROADCAST_ROWS // 2:
         side = F.broadcast(side)
