@@ -6,12 +6,15 @@ parts; a signature is one partition with ``N2 - K2`` of its parts. With ``n1 (K2
 partition holds at most K2 differences, so two similar sets agree on one of its subsets: they
 share a signature. All that follows is exact.
 
-1. Signatures are packed into one array a batch and bucket, each signature once a batch (its
-   other holders become links to the first right there), so a hot one costs a row a batch.
-2. Sets that share a signature form candidate components (star contraction over slim links).
-3. A candidate component of bounded size goes to one task with its texts, which compares sets by
-   size, then by a bitmap that bounds the difference from below, then exactly.
-4. A larger component is split into blocks, solved block by block, then between blocks for the
+1. Signatures are packed into one array a batch and bucket. Sets that share one form a group;
+   equal groups (near copies agree on many signatures) are one.
+2. A group's sets meet with bitmaps that bound the symmetric difference from below, of a few
+   bits for each allowed difference. Pairs that size and bitmap leave are links between
+   candidates; a task passes on a star for each of its components, not the pairs.
+3. Linked sets form candidate components (star contraction over slim links).
+4. A candidate component of bounded size goes to one task with its texts, which compares sets by
+   size, by bitmap, then exactly.
+5. A larger component is split into blocks, solved block by block, then between blocks for the
    pairs not yet connected; any number of members is handled, never all in one task.
 
 An empty set links with nothing.
@@ -35,6 +38,10 @@ COMMON_SHARE, COMMON_LEAST, COMMON_MOST = 0.02, 4, 65_536
 WEAK = 1
 #: Members and shingles of a candidate component that one task solves at once.
 TASK_SETS, TASK_SHINGLES = 8_192, 4_000_000
+#: Members of a group that one task compares; a larger one links all of its sets as candidates.
+GROUP_SETS = 16_384
+#: Packed bytes of signatures that one task takes, and rows of groups compared at once.
+TASK_BYTES, TASK_ROWS = 32 << 20, 1 << 17
 #: Bytes of text whose signatures are made at once: more of them repeat within a larger batch.
 SIGNED = 2 << 20
 #: Bits of the bitmap that bounds a symmetric difference from below.
@@ -118,20 +125,6 @@ def signatures(features: np.ndarray, at: np.ndarray, bands: Bands, common: np.nd
     return np.concatenate(out), np.concatenate(holders)
 
 
-def _links(sig: np.ndarray, vertex: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct (vertex, first holder) of repeated signatures; which entries come first."""
-    order = np.argsort(sig, kind="stable")
-    s, v = sig[order], vertex[order]
-    new = np.ones(len(s), bool)
-    new[1:] = s[1:] != s[:-1]
-    head = v[np.flatnonzero(new)[np.cumsum(new) - 1]] if len(s) else v
-    other = head != v
-    pairs = np.stack([v[other], head[other]], 1)
-    if len(pairs):
-        pairs = np.unique(pairs, axis=0)
-    return pairs, order[new], s
-
-
 def packed(sig: np.ndarray, vertex: np.ndarray) -> bytes:
     """Signatures cut to 48 bits (the bucket tells them apart further; a clash only adds a candidate), beside indices into the distinct vertices."""
     table, at = np.unique(vertex, return_inverse=True)
@@ -151,7 +144,7 @@ def unpacked(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     return sig.view("<u8")[:, 0].astype(U), table[at]
 
 
-OUT = pa.schema([("bucket", pa.int32()), ("links", pa.bool_()), ("data", pa.binary())])
+OUT = pa.schema([("bucket", pa.int32()), ("data", pa.binary())])
 
 
 def _frequent(texts: DataFrame, width: int) -> np.ndarray:
@@ -190,52 +183,181 @@ def _signature_batches(width: int, num: int, den: int, buckets: int, common: np.
                 if not len(sig):
                     continue
                 v = vertex[holder]
-                pairs, first, _ = _links(sig, v)
-                sig, v = sig[first], v[first]
                 to = (sig % U(buckets)).astype(np.int32)
                 order = np.argsort(to, kind="stable")
                 sig, v, to = sig[order], v[order], to[order]
                 cut = np.flatnonzero(np.concatenate(([True], to[1:] != to[:-1], [True])))
-                rows = [(int(to[a]), False, packed(sig[a:b], v[a:b])) for a, b in zip(cut[:-1], cut[1:], strict=True)]
-                if len(pairs):
-                    rows.append((int(abs(int(pairs[0, 0])) % buckets), True, pairs.tobytes()))
+                rows = [(int(to[a]), packed(sig[a:b], v[a:b])) for a, b in zip(cut[:-1], cut[1:], strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), OUT.types, strict=True)], schema=OUT)
 
     return run
 
 
-def _candidate_links(it):
-    """Links between the holders of each signature of a partition, and those already known."""
-    sig, vertex, known = [], [], []
-    for batch in it:
-        for is_links, data in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-            if is_links:
-                known.append(np.frombuffer(data, np.int64).reshape(-1, 2))
-            else:
-                s, v = unpacked(data)
-                sig.append(s)
-                vertex.append(v)
-    if sig:
-        known.append(_links(np.concatenate(sig), np.concatenate(vertex))[0])
-    if known:
-        pairs = np.unique(np.concatenate(known), axis=0)
-        for i in range(0, len(pairs), 1 << 18):
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[i : i + (1 << 18), 0]), pa.array(pairs[i : i + (1 << 18), 1])], names=["a", "b"])
+def groups_of(sig: np.ndarray, vertex: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(group, vertex, size of the group) of the distinct groups of two or more sets that share a signature.
+
+    A group's id is a hash of its sets; two groups with one id would be compared as one, which loses nothing.
+    """
+    order = np.lexsort((vertex, sig))
+    s, v = sig[order], vertex[order]
+    new = np.ones(len(s), bool)
+    new[1:] = (s[1:] != s[:-1]) | (v[1:] != v[:-1])
+    s, v = s[new], v[new]
+    first = np.flatnonzero(np.concatenate(([True], s[1:] != s[:-1]))) if len(s) else np.zeros(0, np.int64)
+    size = np.diff(np.concatenate((first, [len(s)])))
+    if not len(first):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+    group = shingles.mix(np.add.reduceat(shingles.mix(v.view(U)), first) + size.astype(U))
+    several = np.flatnonzero(size > 1)
+    several = several[np.unique(group[several], return_index=True)[1]]
+    n = size[several]
+    at = np.repeat(first[several], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+    return np.repeat(group[several].view(np.int64), n), v[at], np.repeat(n, n)
+
+
+def _groups(it):
+    """(group, vertex) of a bucket's groups; of one too large for a task, links to its first set (group 0, and to)."""
+    found = [unpacked(data) for batch in it for data in batch.column(1).to_pylist()]
+    if not found:
+        return
+    group, vertex, size = groups_of(np.concatenate([s for s, _ in found]), np.concatenate([v for _, v in found]))
+    del found
+    large = size > GROUP_SETS
+    head = vertex[np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1])))[np.cumsum(np.concatenate(([True], group[1:] != group[:-1]))) - 1]] if len(group) else vertex
+    group, to = np.where(large, 0, group), np.where(large, head, 0)
+    for i in range(0, len(group), 1 << 18):
+        cut = slice(i, i + (1 << 18))
+        yield pa.RecordBatch.from_arrays([pa.array(x[cut]) for x in (group, vertex, to)], names=["group", "vertex", "to"])
+
+
+def sketch_bits(sizes: np.ndarray, num: int, den: int) -> np.ndarray:
+    """Bits of each set's bitmap: a power of two, some four for each difference that a similar set may have."""
+    k = np.maximum(16, 2 * sizes * (den - num) // (den + num))
+    return 1 << np.ceil(np.log2(4 * k)).astype(np.int64)
+
+
+def sketches(features: np.ndarray, at: np.ndarray, num: int, den: int) -> list[bytes]:
+    """Parities of hashed features; of two sets' bitmaps no more bits differ than features do."""
+    sizes = np.diff(at)
+    bits = sketch_bits(sizes, num, den)
+    first = np.concatenate(([0], np.cumsum(bits)))
+    cell = np.repeat(first[:-1], sizes) + (shingles.mix(features ^ U(0x8EBC6AF09C88C6E3)) & (np.repeat(bits, sizes) - 1).astype(U)).astype(np.int64)
+    odd = np.zeros(first[-1], np.uint8)
+    one, times = np.unique(cell, return_counts=True)
+    odd[one] = times & 1
+    data, first = np.packbits(odd, bitorder="little").tobytes(), first // 8
+    return [data[a:b] for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
+
+
+def folded(rows: list[bytes]) -> np.ndarray:
+    """Bitmaps as rows of 64-bit words, the wider ones folded to the narrowest."""
+    width = min(map(len, rows)) // 8
+    out = np.empty((len(rows), width), U)
+    for size in {len(r) for r in rows}:
+        own = [i for i, r in enumerate(rows) if len(r) == size]
+        out[own] = np.bitwise_xor.reduce(np.frombuffer(b"".join([rows[i] for i in own]), U).reshape(len(own), -1, width), axis=1)
+    return out
+
+
+def near_pairs(sizes: np.ndarray, bits: np.ndarray, num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
+    """Links that connect what pairs within size and bitmap bounds connect: each set once, from the first one that finds it."""
+    rest, a, b = np.argsort(sizes, kind="stable"), [], []
+    queue: list[int] = []
+    while len(rest):
+        if not queue:
+            queue.append(int(rest[0]))
+            rest = rest[1:]
+        i = queue.pop()
+        s = sizes[rest]
+        near = np.flatnonzero((np.minimum(s, sizes[i]) * den >= num * np.maximum(s, sizes[i])))
+        if len(near):
+            differ = np.bitwise_count(bits[rest[near]] ^ bits[i]).sum(1, dtype=np.int64)
+            near = near[differ * (den + num) <= (s[near] + sizes[i]) * (den - num)]
+        if len(near):
+            found = rest[near]
+            a.append(np.full(len(found), i))
+            b.append(found)
+            queue += found.tolist()
+            rest = np.delete(rest, near)
+    if not a:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    return np.concatenate(a), np.concatenate(b)
+
+
+def _compared(num: int, den: int):
+    """A task's kernel over rows sorted by group: (group, vertex, n, sketch); links between candidates."""
+
+    def links(rows: list[tuple]):
+        vertex, n, data = rows
+        if len(vertex) == 2:
+            a, b = int(n[0]), int(n[1])
+            if min(a, b) * den < num * max(a, b):
+                return None
+            x, y = data
+            while len(x) > len(y):
+                x = (int.from_bytes(x[: len(x) // 2], "little") ^ int.from_bytes(x[len(x) // 2 :], "little")).to_bytes(len(x) // 2, "little")
+            while len(y) > len(x):
+                y = (int.from_bytes(y[: len(y) // 2], "little") ^ int.from_bytes(y[len(y) // 2 :], "little")).to_bytes(len(y) // 2, "little")
+            differ = (int.from_bytes(x, "little") ^ int.from_bytes(y, "little")).bit_count()
+            return [(vertex[0], vertex[1])] if differ * (den + num) <= (a + b) * (den - num) else None
+        i, j = near_pairs(n, folded(data), num, den)
+        return list(zip(vertex[i].tolist(), vertex[j].tolist(), strict=True)) if len(i) else None
+
+    def flush(group, vertex, n, data):
+        cut = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1], [True])))
+        out: list[tuple] = []
+        for lo, hi in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
+            if hi - lo > 1:
+                out += links((vertex[lo:hi], n[lo:hi], data[lo:hi])) or []
+        if out:
+            pairs = np.unique(np.sort(np.array(out, np.int64), axis=1), axis=0)
+            names, at = np.unique(pairs, return_inverse=True)
+            label, (x, y) = np.arange(len(names)), at.reshape(-1, 2).T
+            while True:  # the least of each component, by pairs
+                before = label.copy()
+                least = np.minimum(label[x], label[y])
+                np.minimum.at(label, x, least)
+                np.minimum.at(label, y, least)
+                label = label[label]
+                if (label == before).all():
+                    break
+            own = np.flatnonzero(label != np.arange(len(names)))
+            yield pa.RecordBatch.from_arrays([pa.array(names[own]), pa.array(names[label[own]])], names=["a", "b"])
+
+    def run(it):
+        held: list[tuple] = []
+        rows = 0
+        for batch in it:
+            group, vertex, n = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(3))
+            held.append((group, vertex, n, batch.column(3).to_pylist()))
+            rows += len(group)
+            if rows < TASK_ROWS:
+                continue
+            group, vertex, n = (np.concatenate([h[i] for h in held]) for i in range(3))
+            data = [x for h in held for x in h[3]]
+            last = int(np.searchsorted(group, group[-1]))  # the last group may go on
+            if last:
+                yield from flush(group[:last], vertex[:last], n[:last], data[:last])
+            held, rows = [(group[last:], vertex[last:], n[last:], data[last:])], len(group) - last
+        if held:
+            yield from flush(*(np.concatenate([h[i] for h in held]) for i in range(3)), [x for h in held for x in h[3]])
+
+    return run
 
 
-SLIM = "row long, n_shingles long, vertex long, check long"
+SLIM = "row long, n_shingles long, vertex long, check long, sketch binary"
 
 
-def _slim_batches(width: int):
+def _slim_batches(width: int, num: int, den: int):
     def run(it):
         for batch in it:
             parts = []
             for *_, texts in shingles.sliced(batch.column(1)):
                 features, at = shingles.sets(texts, width)
                 a, b = shingles.digests(features, at)
-                parts.append((np.diff(at), a.astype(np.int64), b.astype(np.int64)))
-            n, a, b = (np.concatenate(x) for x in zip(*parts, strict=True)) if parts else (np.zeros(0, np.int64),) * 3
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a), pa.array(b)], names=["row", "n_shingles", "vertex", "check"])
+                parts.append((np.diff(at), a.astype(np.int64), b.astype(np.int64), sketches(features, at, num, den)))
+            n, a, b = (np.concatenate([p[i] for p in parts]) if parts else np.zeros(0, np.int64) for i in range(3))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a), pa.array(b), pa.array([x for p in parts for x in p[3]], pa.binary())], names=["row", "n_shingles", "vertex", "check", "sketch"])
 
     return run
 
@@ -350,13 +472,21 @@ def classes(docs: DataFrame, width: int = 3, num: int = 9, den: int = 10, task_s
     texts = docs.select("doc_id", F.col("text").cast("binary").alias("text"))
     numbered = texts.withColumn("row", F.monotonically_increasing_id())
     ids = numbered.select(F.struct("row", "doc_id").alias("row"), "text")
-    slim = ids.mapInArrow(light(_slim_batches(width)), SLIM.replace("row long", "row struct<row:long,doc_id:long>"))
-    slim = written(slim.select("row.row", "row.doc_id", "n_shingles", "vertex", "check"))
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    found = texts.select("text").mapInArrow(light(_signature_batches(width, num, den, parts, _frequent(texts, width))), "bucket int, links boolean, data binary")
-    links = found.repartition(parts, "bucket").mapInArrow(light(_candidate_links), "a long, b long")
+    slim = ids.mapInArrow(light(_slim_batches(width, num, den)), SLIM.replace("row long", "row struct<row:long,doc_id:long>"))
+    whole = written(slim.select("row.row", "row.doc_id", "n_shingles", "vertex", "check", "sketch"))
+    slim = whole.drop("sketch")
+    sets = written(whole.where("n_shingles > 0").groupBy("vertex", "check").agg(
+        F.first("n_shingles").alias("n"), F.min_by("row", F.struct(F.col("doc_id").isNull(), "row")).alias("row"), F.first("sketch").alias("sketch")))
+    features = sets.agg(F.sum("n")).first()[0] or 0
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-8 * features // TASK_BYTES))
+    found = texts.select("text").mapInArrow(light(_signature_batches(width, num, den, parts, _frequent(texts, width))), "bucket int, data binary")
+    groups = written(found.repartition(parts, "bucket").mapInArrow(light(_groups), "group long, vertex long, to long"))
+    known = sets.select("vertex", "n", "sketch")
+    met = groups.where("group != 0").select("group", "vertex").distinct().join(known, "vertex").select("group", "vertex", "n", "sketch")
+    near = met.repartition("group").sortWithinPartitions("group").mapInArrow(light(_compared(num, den)), "a long, b long")
+    links = near.unionByName(groups.where("group = 0").select(F.col("vertex").alias("a"), F.col("to").alias("b")))
     cc = written(components(links))
-    sets = written(slim.where("n_shingles > 0").groupBy("vertex", "check").agg(F.first("n_shingles").alias("n"), F.min_by("row", F.struct(F.col("doc_id").isNull(), "row")).alias("row")))
+    sets = sets.drop("sketch")
     members = written(sets.join(cc, "vertex").select("vertex", "check", "n", "root", "row"))
     sizes = members.groupBy("root").agg(F.count(F.lit(1)).alias("group_size"), F.sum("n").alias("total"))
     fits = (F.col("group_size") <= task_sets) & (F.col("total") <= task_shingles)
