@@ -69,6 +69,18 @@ def light(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]
     return task
 
 
+def unused(columns: list[str], *names: str) -> list[str]:
+    """``names`` with underscores added until they differ from all ``columns``, whatever the case."""
+    taken = {c.lower() for c in columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 

@@ -1,9 +1,11 @@
 """Exact dedup with two-pass Bloom filtering.
 
 Pass one sets, for each text's digest, ``HASHES`` positions of a Bloom filter that tells
-positions set once from positions set again. A digest may be repeated only if all its
-positions were set again. Pass two probes: rows that cannot be repeated pass straight
-through, and only the others shuffle, slim (digest and id, no text), pre-aggregated.
+positions set once from positions set again; positions shuffle, 16 bytes each, pre-aggregated.
+A digest may be repeated only if all its positions were set again. Pass two probes: rows that
+cannot be repeated pass straight through, and only the others shuffle, slim (digest and id, no
+text), pre-aggregated. A filter of bounded size is broadcast; a larger one is dealt by its words
+and met by the rows' positions, so it still clears the same rows.
 """
 
 from __future__ import annotations
@@ -11,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearcast.llm.common import BROADCAST_ROWS, WS, attach, documents, text_or_empty, written
+from nearcast.llm.common import BROADCAST_ROWS, WS, attach, documents, text_or_empty, unused, written
 
 HASHES = 2
 #: Filter bits for each row, rounded up to a power of two.
@@ -43,12 +45,11 @@ def repeated_bits(digests: DataFrame, log_bits: int) -> DataFrame:
     return again.groupBy(F.shiftright("p", 6).alias("word")).agg(F.bit_or(bit).alias("bits"))
 
 
-def probed(digests: DataFrame, words: DataFrame, n_words: int, log_bits: int) -> DataFrame:
-    """``digests`` plus ``suspect``: whether all positions of the digest were set again."""
+def probed(digests: DataFrame, words: DataFrame, n_words: int, log_bits: int, most: int | None = None) -> DataFrame:
+    """``digests`` (digest, row and more) plus ``suspect``: whether all positions of the digest were set again."""
+    if n_words > (BROADCAST_ROWS if most is None else most):
+        return _probed_by_shuffle(digests, words, log_bits)
     out = digests
-    small = n_words <= BROADCAST_ROWS
-    if not small:  # the filter is too large for every executor: all rows count as suspects
-        return out.withColumn("suspect", F.lit(True))
     for i, p in enumerate(_positions(log_bits)):
         side = F.broadcast(words.select(F.col("word").alias(f"__w{i}"), F.col("bits").alias(f"__b{i}")))
         out = out.withColumn(f"__p{i}", p)
@@ -59,6 +60,15 @@ def probed(digests: DataFrame, words: DataFrame, n_words: int, log_bits: int) ->
     return out.select(*digests.columns, hit.alias("suspect"))
 
 
+def _probed_by_shuffle(digests: DataFrame, words: DataFrame, log_bits: int) -> DataFrame:
+    """As ``probed``: positions (16 bytes, no digest) meet the filter's words, and rows whose positions all hit are suspects."""
+    at = digests.select("row", F.explode(F.array_distinct(F.array(*_positions(log_bits)))).alias("p"))
+    at = at.withColumn("word", F.shiftright("p", 6)).join(words.hint("shuffle_hash"), "word", "left")
+    miss = F.coalesce(F.expr("shiftrightunsigned(bits, cast(p & 63 as int)) & 1L"), F.lit(0)) == 0
+    hit = at.groupBy("row").agg(F.max(miss.cast("int")).alias("missed")).where("missed = 0").select("row")
+    return digests.join(hit.withColumn("__hit", F.lit(True)), "row", "left").select(*digests.columns, F.col("__hit").isNotNull().alias("suspect"))
+
+
 def classify(docs: DataFrame) -> DataFrame:
     """One row per row of ``docs``: doc_id, keep_id, group_size, kept, text_sha256.
 
@@ -89,30 +99,51 @@ def classify(docs: DataFrame) -> DataFrame:
     return alone.unionByName(met).select("doc_id", "keep_id", "group_size", "kept", F.lower(F.hex("digest")).alias("text_sha256"))
 
 
-def deduplicate(docs: DataFrame) -> DataFrame:
-    """``docs`` without the rows whose text an earlier row has; columns unchanged.
+def deduplicate(docs: DataFrame, most: int | None = None) -> DataFrame:
+    """``docs`` with one row of each text, that with the smallest doc_id (a null one last); columns unchanged.
 
-    Rows that the filter clears are not moved at all. Only possible repeats are joined to the
-    groups, and of these only the ones that stay go on with their text.
+    Rows are chosen on slim (digest, id) rows. The keys (digest, id) of those that go, which no hot
+    text shares, leave by an anti join: broadcast if they are few, else only suspects shuffle for
+    it (with a filter too large to broadcast, all rows do). Of rows that tie on text and doc_id
+    one stays.
     """
     names = docs.columns
-    full = docs.withColumn("__text", text_or_empty()).withColumn("digest", F.unhex(F.sha2(normalised(F.col("__text")), 256))).drop("__text")
-    digests = written(full.select("doc_id", "digest"))
-    n = digests.count()
+    digest_name, id_name, drop_digest, drop_id = unused(names, "__digest", "__id", "__drop_digest", "__drop_id")
+    digest = F.unhex(F.sha2(normalised(text_or_empty()), 256))
+    slim = written(docs.select(F.col("doc_id").alias("id"), digest.alias("digest")).withColumn("row", F.monotonically_increasing_id()))
+    n = slim.count()
     log_bits = _log_bits(n)
-    words = written(repeated_bits(digests.select("digest"), log_bits))
+    words = written(repeated_bits(slim, log_bits))
     n_words = words.count()
-    slim = probed(digests, words, n_words, log_bits).where("suspect")
-    order = F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"))
-    groups = slim.groupBy("digest").agg(F.min(order).alias("first"), F.count(F.lit(1)).alias("n"))
-    repeated = written(groups.where("n > 1").select(F.col("digest").alias("__d"), F.col("first.id").alias("__id")))
-    marked = probed(full, words, n_words, log_bits)
-    clean = marked.where(~F.col("suspect")).select(*names)
-    suspects = marked.where("suspect")
-    again = suspects.join(repeated, suspects["digest"] == repeated["__d"], "left")
-    single = again.where(F.col("__d").isNull()).select(*names)
-    first = again.where(F.col("__d").isNotNull() & F.col("doc_id").eqNullSafe(F.col("__id")))
-    return clean.unionByName(single).unionByName(first.dropDuplicates(["__d"]).select(*names))
+    suspects = written(probed(slim, words, n_words, log_bits, most).where("suspect").select("digest", "id"))
+    order = F.struct(F.col("id").isNull().alias("none"), F.col("id").alias("id"))
+    groups = suspects.groupBy("digest").agg(F.min(order).alias("first"), F.count(F.lit(1)).alias("group_size")).where("group_size > 1")
+    groups = written(groups.select("digest", F.col("first.id").alias("first_id"), F.lit(True).alias("again"), "group_size"))
+    met = attach(suspects, groups, "digest", n).where("again")
+    keys = written(met.groupBy("digest", "id", F.col("id").eqNullSafe(F.col("first_id")).alias("stays")).agg(F.count(F.lit(1)).alias("n")))
+    drops = keys.where(~F.col("stays")).select(F.col("digest").alias(drop_digest), F.col("id").alias(drop_id))
+    ties = keys.where(F.col("stays") & (F.col("n") > 1)).select(F.col("digest").alias(drop_digest), F.col("id").alias(drop_id))
+    full = docs.withColumns({digest_name: digest, id_name: F.col("doc_id")})
+    same = (F.col(digest_name) == F.col(drop_digest)) & F.col(id_name).eqNullSafe(F.col(drop_id))
+    few = drops.count() <= (BROADCAST_ROWS if most is None else most)
+    if few:
+        kept = full.join(F.broadcast(drops), same, "left_anti")
+    elif n_words <= (BROADCAST_ROWS if most is None else most):
+        marked = _marked(full, digest_name, words, n_words, log_bits, most)
+        kept = marked.where(~F.col("suspect")).drop("suspect").unionByName(marked.where("suspect").drop("suspect").join(drops, same, "left_anti"))
+    else:
+        kept = full.join(drops, same, "left_anti")
+    if ties.limit(1).count() == 0:
+        return kept.select(*names)
+    side = F.broadcast(ties) if ties.count() <= BROADCAST_ROWS else ties
+    once = kept.join(side, same, "left_semi").dropDuplicates([digest_name, id_name])
+    return kept.join(side, same, "left_anti").unionByName(once).select(*names)
+
+
+def _marked(full: DataFrame, digest_name: str, words: DataFrame, n_words: int, log_bits: int, most: int | None) -> DataFrame:
+    """``full`` plus ``suspect`` by a filter that is broadcast."""
+    inner = full.select(F.struct(*full.columns).alias("all"), F.col(digest_name).alias("digest"))
+    return probed(inner, words, n_words, log_bits, most).select("all.*", "suspect")
 
 
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nearcast.llm import shingles
-from nearcast.llm.common import BROADCAST_ROWS, attach, documents, light, written
+from nearcast.llm.common import BROADCAST_ROWS, attach, documents, light, unused, written
 from nearcast.llm.components import components
 
 U = np.uint64
@@ -460,7 +460,8 @@ SOLVED = "vertex long, check long, to_vertex long, to_check long"
 
 
 def _class_id(vertex: str, check: str):
-    return F.xxhash64(vertex, check)
+    """A set's identity: both of its 64-bit hashes."""
+    return F.struct(F.col(vertex).alias("vertex"), F.col(check).alias("check"))
 
 
 def classes(docs: DataFrame, width: int = 3, num: int = 9, den: int = 10, task_sets: int = TASK_SETS, task_shingles: int = TASK_SHINGLES) -> tuple[DataFrame, DataFrame]:
@@ -471,9 +472,10 @@ def classes(docs: DataFrame, width: int = 3, num: int = 9, den: int = 10, task_s
     spark = docs.sparkSession
     texts = docs.select("doc_id", F.col("text").cast("binary").alias("text"))
     numbered = texts.withColumn("row", F.monotonically_increasing_id())
-    ids = numbered.select(F.struct("row", "doc_id").alias("row"), "text")
-    slim = ids.mapInArrow(light(_slim_batches(width, num, den)), SLIM.replace("row long", "row struct<row:long,doc_id:long>"))
-    whole = written(slim.select("row.row", "row.doc_id", "n_shingles", "vertex", "check", "sketch"))
+    # the native hash of the text finds it again, so that rows without or with one id do not meet each other's texts
+    ids = numbered.select(F.struct("row", "doc_id", F.xxhash64("text").alias("th")).alias("row"), "text")
+    slim = ids.mapInArrow(light(_slim_batches(width, num, den)), SLIM.replace("row long", "row struct<row:long,doc_id:long,th:long>"))
+    whole = written(slim.select("row.row", "row.doc_id", "row.th", "n_shingles", "vertex", "check", "sketch"))
     slim = whole.drop("sketch")
     sets = written(whole.where("n_shingles > 0").groupBy("vertex", "check").agg(
         F.first("n_shingles").alias("n"), F.min_by("row", F.struct(F.col("doc_id").isNull(), "row")).alias("row"), F.first("sketch").alias("sketch")))
@@ -493,7 +495,7 @@ def classes(docs: DataFrame, width: int = 3, num: int = 9, den: int = 10, task_s
     large = written(sizes.where(~fits))
     has_large = large.limit(1).count() > 0
     small = members.join(large.select("root"), "root", "left_anti") if has_large else members
-    rows = slim.select("row", "doc_id").join(small, "row").select("doc_id", F.col("root").alias("unit"), F.lit(0).alias("side"), "vertex", "check", F.lit(0).cast("long").alias("known"))
+    rows = slim.select("row", "doc_id", "th").join(small, "row").select("doc_id", "th", F.col("root").alias("unit"), F.lit(0).alias("side"), "vertex", "check", F.lit(0).cast("long").alias("known"))
     found = _solve(texts, rows, width, num, den, False)
     if has_large:
         found = found.unionByName(_solve_large(texts, slim, members.join(large.select("root"), "root"), width, num, den, task_sets, task_shingles))
@@ -506,10 +508,10 @@ def classes(docs: DataFrame, width: int = 3, num: int = 9, den: int = 10, task_s
 def _solve(texts: DataFrame, rows: DataFrame, width: int, num: int, den: int, pairs: bool) -> DataFrame:
     """Fetch the members' texts, bring each unit together and solve it."""
     rows = written(rows)
-    side = rows.withColumnRenamed("doc_id", "__id")
+    side = rows.withColumnsRenamed({"doc_id": "__id", "th": "__th"})
     if rows.count() <= BROADCAST_ROWS:
         side = F.broadcast(side)
-    got = texts.join(side, texts["doc_id"].eqNullSafe(F.col("__id")))
+    got = texts.join(side, texts["doc_id"].eqNullSafe(F.col("__id")) & (F.xxhash64("text") == F.col("__th")))
     parts = int(texts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = got.select("unit", "side", "vertex", "check", "known", "text").repartition(parts, "unit").sortWithinPartitions("unit")
     return dealt.mapInArrow(light(_solved(width, num, den, pairs)), SOLVED)
@@ -524,8 +526,8 @@ def _solve_large(texts, slim, members, width, num, den, task_sets, task_shingles
     blocked = members.join(F.broadcast(blocks), "root") if blocks.count() <= BROADCAST_ROWS else members.join(blocks, "root")
     blocked = blocked.withColumn("block", F.pmod(F.xxhash64("vertex"), F.ceil(F.col("c") / per)).cast("long"))
     blocked = written(blocked)
-    ids = slim.select("row", "doc_id")
-    inner = blocked.join(ids, "row").select("doc_id", F.xxhash64("root", "block").alias("unit"), F.lit(0).alias("side"), "vertex", "check", F.lit(0).cast("long").alias("known"))
+    ids = slim.select("row", "doc_id", "th")
+    inner = blocked.join(ids, "row").select("doc_id", "th", F.xxhash64("root", "block").alias("unit"), F.lit(0).alias("side"), "vertex", "check", F.lit(0).cast("long").alias("known"))
     found = written(_solve(texts, inner, width, num, den, False))
     while True:
         edges = found.select(_class_id("vertex", "check").alias("a"), _class_id("to_vertex", "to_check").alias("b"))
@@ -535,7 +537,7 @@ def _solve_large(texts, slim, members, width, num, den, task_sets, task_shingles
         # one round of leaders: the first of each class and block meet in one smaller problem
         lead = written(state.groupBy("root", "known").agg(F.min_by("vertex", "set").alias("vertex"), F.min_by("check", "set").alias("check"), F.min_by("row", "set").alias("row"), F.min_by("n", "set").alias("n")))
         fits = lead.groupBy("root").agg(F.count(F.lit(1)).alias("c"), F.sum("n").alias("t")).where((F.col("c") <= task_sets) & (F.col("t") <= task_shingles) & (F.col("c") > 1))
-        rows = lead.join(fits.select("root"), "root").join(ids, "row").select("doc_id", F.col("root").alias("unit"), F.lit(0).alias("side"), "vertex", "check", F.lit(0).cast("long").alias("known"))
+        rows = lead.join(fits.select("root"), "root").join(ids, "row").select("doc_id", "th", F.col("root").alias("unit"), F.lit(0).alias("side"), "vertex", "check", F.lit(0).cast("long").alias("known"))
         more = written(_solve(texts, rows, width, num, den, False).where("vertex != to_vertex or check != to_check"))
         if more.limit(1).count() == 0:
             break
@@ -546,7 +548,7 @@ def _solve_large(texts, slim, members, width, num, den, task_sets, task_shingles
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("c") / per).cast("long") - 1)).alias("other")
     wide = state.select("*", other).where("other != block")
     wide = wide.select("row", "root", "vertex", "check", "known", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"), (F.col("block") > F.col("other")).cast("int").alias("side"))
-    rows = wide.join(ids, "row").select("doc_id", F.xxhash64("root", "x", "y").alias("unit"), "side", "vertex", "check", "known")
+    rows = wide.join(ids, "row").select("doc_id", "th", F.xxhash64("root", "x", "y").alias("unit"), "side", "vertex", "check", "known")
     return found.unionByName(_solve(texts, rows, width, num, den, True))
 
 
@@ -576,13 +578,14 @@ def one_of_each(docs: DataFrame, width: int = 5, num: int = 8, den: int = 10) ->
     first row. Rows, not doc_ids, are told apart: repeated and null ids lose nothing else. Rows
     with an empty set all stay. Rows to drop are joined by broadcast when few, else by shuffle.
     """
-    keyed = written(docs.withColumn("__row", F.monotonically_increasing_id()))  # once: every read sees the same keys
-    found = written(join(keyed.select(F.col("__row").alias("doc_id"), "text"), width, num, den).select(F.col("doc_id").alias("__row"), "component_id"))
-    own = found.join(keyed.select("__row", "doc_id"), "__row")
-    least = own.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "__row")).alias("stays"))
-    drops = written(found.select("__row").join(least.select(F.col("stays.__row").alias("__row")), "__row", "left_anti"))
+    (row,) = unused(docs.columns, "__row")
+    keyed = written(docs.withColumn(row, F.monotonically_increasing_id()))  # once: every read sees the same keys
+    found = written(join(keyed.select(F.col(row).alias("doc_id"), "text"), width, num, den).select(F.col("doc_id").alias("row"), "component_id"))
+    own = found.join(keyed.select(F.col(row).alias("row"), "doc_id"), "row")
+    least = own.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row")).alias("stays"))
+    drops = written(found.select("row").join(least.select(F.col("stays.row").alias("row")), "row", "left_anti").withColumnRenamed("row", row))
     side = F.broadcast(drops) if drops.count() <= BROADCAST_ROWS else drops
-    return keyed.join(side, "__row", "left_anti").select(*docs.columns)
+    return keyed.join(side, row, "left_anti").select(*docs.columns)
 
 
 def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nearcast.llm import suffix_sort
-from nearcast.llm.common import BROADCAST_ROWS, documents, light, written
+from nearcast.llm.common import BROADCAST_ROWS, documents, light, unused, written
 from nearcast.llm.shingles import INVERSE, mix, powers, sliced
 
 U = np.uint64
@@ -39,7 +39,7 @@ BLOCK = 2 << 20
 #: Bytes of text whose windows are hashed at once.
 HASHED = 2 << 20
 #: Sampled share of documents, and occurrences in it from which an anchor counts as hot.
-HOT_SHARE, HOT_COUNT, HOT_MOST = 0.01, 2_000, 4_096
+HOT_SHARE, HOT_COUNT, HOT_MOST = 0.01, 2_000, 1 << 20
 NONE = (1 << 63) - 1
 
 _rng = np.random.Generator(np.random.PCG64(104_729))
@@ -112,12 +112,10 @@ def occurrences(texts: list[bytes], length: int, hot: np.ndarray | None = None):
 
 def first_of_each(x: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     """(indices of each class's earliest occurrence, indices of all the others)."""
-    order = np.lexsort((x["s"], x["h"], x["d"]))
-    by = (mix(x["g"]) + x["c"])[order]
-    again = np.argsort(by, kind="stable")
-    order, by = order[again], by[again]
-    new = np.ones(len(by), bool)
-    new[1:] = by[1:] != by[:-1]
+    order = np.lexsort((x["s"], x["h"], x["d"], x["c"], x["g"]))
+    g, c = x["g"][order], x["c"][order]
+    new = np.ones(len(order), bool)
+    new[1:] = (g[1:] != g[:-1]) | (c[1:] != c[:-1])  # both hashes: of the anchor, and of the whole context
     head = order[np.flatnonzero(new)[np.cumsum(new) - 1]] if len(order) else order
     itself = (x["d"][order] == x["d"][head]) & (x["h"][order] == x["h"][head]) & (x["s"][order] == x["s"][head])
     return order[new], order[~itself]
@@ -428,7 +426,10 @@ def _listed(packed: DataFrame, fields) -> DataFrame | None:
 
 
 def _hot(texts: DataFrame, length: int, share: float, least: int) -> np.ndarray:
-    """At most HOT_MOST anchors, those with the most occurrences in a sample of the documents."""
+    """Anchors with at least ``least`` occurrences, and one of HOT_MOST of all, in a sample of the documents.
+
+    So there are no more than HOT_MOST of them, and none that is left has a larger share than that.
+    """
 
     def run(it):
         for batch in it:
@@ -439,7 +440,9 @@ def _hot(texts: DataFrame, length: int, share: float, least: int) -> np.ndarray:
                     yield pa.RecordBatch.from_arrays([pa.array(g[n > 1].view(np.int64)), pa.array(n[n > 1], pa.int64())], names=["g", "n"])
 
     counts = texts.select("text").sample(share, seed=1).mapInArrow(light(run), "g long, n long").groupBy("g").agg(F.sum("n").alias("n"))
-    top = counts.where(F.col("n") >= least).orderBy(F.desc("n"), "g").limit(HOT_MOST).collect()
+    counts = written(counts)
+    whole = counts.agg(F.sum("n")).first()[0] or 0
+    top = counts.where(F.col("n") >= max(least, whole // HOT_MOST)).collect()
     return np.array(sorted(r.g for r in top), np.int64).view(U)
 
 
@@ -490,11 +493,13 @@ def remove(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     doc_buckets = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")) * 8 + 1
     spans = _spans(texts, length, BLOCK, HOT_SHARE, HOT_COUNT, doc_buckets)
     per_doc = written(spans.select("data").mapInArrow(light(_unpack_spans), "__id long, __h int, a long, b long"))
-    side = per_doc.groupBy("__id").agg(F.collect_list(F.struct("__h", "a", "b")).alias("__all")).withColumn("__id", F.when(F.col("__id") != NONE, F.col("__id")))
+    id_name, all_name = unused(docs.columns, "__id", "__all")
+    side = per_doc.groupBy("__id").agg(F.collect_list(F.struct("__h", "a", "b")).alias(all_name))
+    side = side.select(F.when(F.col("__id") != NONE, F.col("__id")).alias(id_name), all_name)
     if per_doc.count() <= BROADCAST_ROWS // 2:
         side = F.broadcast(side)
-    joined = docs.join(side, docs["doc_id"].eqNullSafe(F.col("__id")), "left")
-    return joined.withColumn("text", F.when(F.col("__all").isNull(), F.col("text")).otherwise(_cut_text("text", "__all"))).select(*docs.columns)
+    joined = docs.join(side, docs["doc_id"].eqNullSafe(F.col(id_name)), "left")
+    return joined.withColumn("text", F.when(F.col(all_name).isNull(), F.col("text")).otherwise(_cut_text("text", all_name))).select(*docs.columns)
 
 
 def _unpack_spans(it):

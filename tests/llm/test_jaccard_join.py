@@ -127,3 +127,38 @@ def test_packed_signatures():
     sig, v = r.integers(0, 1 << 63, 1000, dtype=np.uint64), r.integers(-(1 << 62), 1 << 62, 50)[r.integers(0, 50, 1000)]
     s, w = jaccard_join.unpacked(jaccard_join.packed(sig, v))
     assert (w == v).all() and (s >> np.uint64(16) == sig >> np.uint64(16)).all()
+
+
+def test_bitmaps_bound_differences_and_connect_what_is_near():
+    r = np.random.default_rng(5)
+    base = [r.integers(0, 1 << 63, n, dtype=np.uint64) for n in (40, 300, 330, 900)]
+    sets = [np.unique(np.concatenate((b[r.random(len(b)) > lost], r.integers(0, 1 << 63, more, dtype=np.uint64)))) for b in base for lost, more in ((0, 0), (0.05, 3), (0.1, 20), (0.6, 90))]
+    at = np.concatenate(([0], np.cumsum([len(s) for s in sets])))
+    for num, den in ((8, 10), (9, 10)):
+        bits = jaccard_join.folded(jaccard_join.sketches(np.concatenate(sets), at, num, den))
+        sizes = np.diff(at)
+        passes = np.zeros((len(sets), len(sets)), bool)
+        for i in range(len(sets)):
+            for j in range(len(sets)):
+                differ, apart = int(np.bitwise_count(bits[i] ^ bits[j]).sum()), len(np.setxor1d(sets[i], sets[j]))
+                assert differ <= apart
+                passes[i, j] = differ * (den + num) <= (sizes[i] + sizes[j]) * (den - num) and min(sizes[i], sizes[j]) * den >= num * max(sizes[i], sizes[j])
+        label = np.arange(len(sets))
+        for a, b in zip(*jaccard_join.near_pairs(sizes, bits, num, den), strict=True):
+            label[label == label[b]] = label[a]
+        reach = np.linalg.matrix_power(passes.astype(float) + np.eye(len(sets)), len(sets)) > 0
+        assert (reach == (label[:, None] == label[None, :])).all()
+
+
+def test_equal_groups_are_one():
+    sig, vertex = np.array([5, 5, 7, 7, 9, 9, 9, 1], np.uint64), np.array([1, 2, 2, 1, 1, 2, 3, 4])
+    group, v, size = jaccard_join.groups_of(sig, vertex)
+    assert sorted(zip(v.tolist(), size.tolist(), strict=True)) == [(1, 2), (1, 3), (2, 2), (2, 3), (3, 3)] and len(set(group.tolist())) == 2
+
+
+def test_groups_too_large_to_compare_link_their_sets(frame, monkeypatch):
+    sig, vertex = np.array([5] * 6, np.uint64), np.arange(6)
+    monkeypatch.setattr(jaccard_join, "GROUP_SETS", 4)
+    batch = jaccard_join.pa.RecordBatch.from_arrays([jaccard_join.pa.array([0], jaccard_join.pa.int32()), jaccard_join.pa.array([jaccard_join.packed(sig, vertex)])], schema=jaccard_join.OUT)
+    (out,) = jaccard_join._groups(iter([batch]))
+    assert out.to_pydict() == {"group": [0] * 6, "vertex": list(range(6)), "to": [0] * 6}

@@ -36,12 +36,35 @@ def test_exact_dedup_of_repeated_rows(spark):
 
 
 def test_filter_misses_no_repeat(spark):
-    df = spark.range(3000).selectExpr("unhex(sha2(cast(id % 2500 as string), 256)) digest").repartition(5)
+    df = spark.range(3000).selectExpr("unhex(sha2(cast(id % 2500 as string), 256)) digest", "id as row").repartition(5)
     words = common.written(exact_dedup.repeated_bits(df, 12))  # small: many false hits, no misses
     got = exact_dedup.probed(df, words, words.count(), 12).groupBy("digest").agg({"suspect": "min", "*": "count"})
     assert got.where("`count(1)` > 1 and not `min(suspect)`").count() == 0
 
 
+def test_large_filter_clears_the_same_rows(spark):
+    """A filter beyond the broadcast bound is met by a shuffle: same suspects, and not all rows."""
+    df = common.written(spark.range(4000).selectExpr("unhex(sha2(cast(id % 3800 as string), 256)) digest", "id as row"))
+    words = common.written(exact_dedup.repeated_bits(df, 16))
+    small, large = (sorted((r.row, r.suspect) for r in exact_dedup.probed(df, words, words.count(), 16, most).select("row", "suspect").collect()) for most in (None, 0))
+    assert small == large and 400 <= sum(x for _, x in small) < 1200
+
+
+@pytest.mark.parametrize("most", [None, 0, 5])
+def test_stage_keeps_users_columns(spark, most):
+    """Extra columns that clash with names inside stay as they are, on every path."""
+    r = random.Random(1)
+    rows = [(i if i % 7 else None, r.choice(["a b", "a  b", "c", f"only {i}"]), f"d{i}", i % 2 == 0, i, i) for i in range(120)] + [(3, "same", "x", True, 0, 0)] * 3
+    df = spark.createDataFrame(rows, "doc_id long, text string, digest string, suspect boolean, row long, __Digest long").repartition(3)
+    kept = [tuple(x) for x in exact_dedup.deduplicate(df, most).collect()]
+    best = {}
+    for x in rows:
+        key = re.sub("[\x20\x09-\x0d]+", " ", x[1])
+        best[key] = min(best.get(key, (True, 0)), (x[0] is None, x[0] or 0))
+    assert sorted((k, v) for k, v in best.items()) == sorted((re.sub("[\x20\x09-\x0d]+", " ", x[1]), (x[0] is None, x[0] or 0)) for x in kept)
+    assert set(kept) <= set(rows) and exact_dedup.deduplicate(df, most).columns == df.columns
+
+
 def walk(number, n, seed=sharding.SEED):
     a, b, _ = sharding.rectangle(n)
 

@@ -115,3 +115,10 @@ def test_long_text_behind_others_in_a_batch():
 
     assert len(of(3, 0) - of(2, 15_000_000)) <= 1  # the run that begins before the passage
     assert len(of(3, 0)) > 50
+
+
+def test_contexts_are_told_apart_by_both_hashes():
+    """Equal context hashes of different anchors are no match, and the other way round."""
+    x = {f: np.array(v) for f, v in {"g": [1, 2, 1, 1], "c": [7, 7, 7, 8], "d": [0, 1, 2, 3], "h": [0] * 4, "s": [0] * 4, "n": [1] * 4, "r": [0] * 4}.items()}
+    first, rest = suffix_dedup.first_of_each(x)
+    assert sorted(first.tolist()) == [0, 1, 3] and rest.tolist() == [2]
