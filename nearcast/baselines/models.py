@@ -22,51 +22,64 @@ def laplace_variance(residuals: np.ndarray, floor: float = 1e-6) -> float:
     return max(2 * float(np.abs(residuals).mean()) ** 2, floor) if len(residuals) else 1.0
 
 
-def _rbf_theta(x: np.ndarray, y: np.ndarray, rng: np.random.Generator) -> np.ndarray:
-    """Parameters by leave-one-out likelihood of a bounded random subset."""
-    pick = rng.permutation(len(y))[:64]
+def _rbf_theta(x: np.ndarray, y: np.ndarray, rng: np.random.Generator, subset: int = 64) -> np.ndarray:
+    """Parameters by leave-one-out likelihood of ``subset`` random windows."""
+    pick = rng.permutation(len(y))[:subset]
     return gp.fit_first(gp.squared_distances(x[pick], x[pick]), y[pick], 15)
 
 
 class ProjectedGP:
-    """Sequential Gaussian process whose posterior is projected on a fixed-size active set.
+    """Sequential Gaussian process whose posterior is projected on an active set of bounded size.
 
-    Each point updates the posterior over the active set's values; a point enters the set while
-    there is room and its novelty given the set is above a threshold.
+    Points come one by one. One that is novel given the set (its variance there is not small) joins
+    it while there is room, with its exact posterior; any other updates the posterior over the
+    set's values through its projection on the set.
     """
 
-    def __init__(self, active: int = 32, seed: int = 0) -> None:
-        self.active, self.seed = active, seed
+    def __init__(self, active: int = 32, seed: int = 0, novel: float = 1e-2, subset: int = 64) -> None:
+        self.active, self.seed, self.novel, self.subset = active, seed, novel, subset
 
     def fit(self, x: np.ndarray, y: np.ndarray) -> ProjectedGP:
-        rng = np.random.default_rng(self.seed)
-        self.theta = _rbf_theta(x, y, rng)
+        self.theta = _rbf_theta(x, y, np.random.default_rng(self.seed), self.subset)
         amp, length, noise = np.exp(2 * self.theta)
-        k = lambda a, b: amp * np.exp(-0.5 * gp.squared_distances(a, b) / length)
-        basis = [0]
-        while len(basis) < min(self.active, len(x)):  # greedy: the point with the largest remaining variance
-            kb = k(x[basis], x[basis]) + 1e-8 * amp * np.eye(len(basis))
-            cross = k(x[basis], x)
-            left = amp - np.einsum("ij,ij->j", cross, np.linalg.solve(kb, cross))
-            left[basis] = -1
-            i = int(left.argmax())
-            if left[i] < 1e-6 * amp:
-                break
-            basis.append(i)
-        self.b = x[basis]
-        kb = k(self.b, self.b) + 1e-8 * amp * np.eye(len(basis))
-        self.kb_inv = np.linalg.inv(kb)
-        mean, cov = np.zeros(len(basis)), kb.copy()
-        proj = k(x, self.b) @ self.kb_inv
-        for a, target in zip(proj, y, strict=True):  # Kalman updates, each projected on the set
-            ca = cov @ a
-            s = float(a @ ca) + noise
-            gain = ca / s
-            mean = mean + gain * (target - float(a @ mean))
-            cov = cov - np.outer(gain, ca)
-        self.mean, self.cov, self.k, self.amp, self.noise = mean, cov, k, amp, noise
+        self.k = lambda a, b: amp * np.exp(-0.5 * gp.squared_distances(a, b) / length)
+        self.amp, self.noise = amp, noise
+        self.b, self.kb_inv = x[:0], np.zeros((0, 0))
+        self.mean, self.cov = np.zeros(0), np.zeros((0, 0))
+        lo = 0
+        while lo < len(x):
+            # projections of a run of points are made at once, until one of them joins the set
+            cross = self.k(x[lo : lo + 512], self.b)
+            proj = cross @ self.kb_inv
+            left = amp - np.einsum("ij,ij->i", proj, cross)
+            joins = np.flatnonzero(left > self.novel * amp) if len(self.b) < self.active else np.zeros(0, np.int64)
+            stop = int(joins[0]) if len(joins) else len(cross)
+            for a, target in zip(proj[:stop], y[lo : lo + stop], strict=True):
+                self._update(a, float(target))
+            lo += stop
+            if len(joins):
+                self._join(x[lo], proj[stop], float(left[stop]))
+                self._update(np.eye(len(self.b))[-1], float(y[lo]))
+                lo += 1
         return self
 
+    def _update(self, a: np.ndarray, target: float) -> None:
+        ca = self.cov @ a
+        gain = ca / (float(a @ ca) + self.noise)
+        self.mean = self.mean + gain * (target - float(a @ self.mean))
+        self.cov = self.cov - np.outer(gain, ca)
+
+    def _join(self, point: np.ndarray, a: np.ndarray, left: float) -> None:
+        """One more value beside the set's, and the inverse of the larger prior by its blocks."""
+        n = len(self.b)
+        cross = self.cov @ a
+        cov = np.empty((n + 1, n + 1))
+        cov[:n, :n], cov[:n, n], cov[n, :n], cov[n, n] = self.cov, cross, cross, float(a @ cross) + left
+        inv = np.empty((n + 1, n + 1))
+        inv[:n, :n], inv[:n, n], inv[n, :n], inv[n, n] = self.kb_inv + np.outer(a, a) / left, -a / left, -a / left, 1 / left
+        self.mean = np.append(self.mean, float(a @ self.mean))
+        self.b, self.cov, self.kb_inv = np.vstack((self.b, point)), cov, inv
+
     def predict(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         kx = self.k(x, self.b)
         a = kx @ self.kb_inv
@@ -173,29 +186,45 @@ class LinearSGD:
 
 
 class OnlineLinear(LinearSGD):
-    """The same in one pass over the stream: the first third picks step and decay."""
+    """The same in one pass over the stream: the first third picks step and decay.
+
+    After ``fit`` it goes on learning: ``learn`` takes each outcome as it arrives, also while it is
+    tested, and the spread of its forecasts follows the errors so far.
+    """
 
     def fit(self, x: np.ndarray, y: np.ndarray) -> OnlineLinear:
         third = max(2, len(y) // 3)
-        best = min(GRID, key=lambda g: np.abs(self._error(x[:third], y[:third], *g)).mean())
-        self.w = sgd(x[:third], y[:third], self.loss, *best, 1)
-        residuals = []
+        self.setting = min(GRID, key=lambda g: np.abs(self._error(x[:third], y[:third], *g)).mean())
+        self.w = sgd(x[:third], y[:third], self.loss, *self.setting, 1)
+        self.seen, self.missed = 0, 0.0
         for lo in range(third, len(y), 64):
-            a, b = x[lo : lo + 64], y[lo : lo + 64]
-            residuals.append(b - a @ self.w[:-1] - self.w[-1])
-            self.w = sgd(a, b, self.loss, *best, 1, w=self.w)
-        self.var = laplace_variance(np.concatenate(residuals) if residuals else y)
+            self.learn(x[lo : lo + 64], y[lo : lo + 64])
+        if not self.seen:
+            self.seen, self.missed = len(y), float(np.abs(y).sum())
         return self
 
+    def learn(self, x: np.ndarray, y: np.ndarray) -> None:
+        self.missed += float(np.abs(y - x @ self.w[:-1] - self.w[-1]).sum())
+        self.seen += len(y)
+        self.w = sgd(x, y, self.loss, *self.setting, 1, w=self.w)
+
+    @property
+    def var(self) -> float:
+        return laplace_variance(np.array([self.missed / max(1, self.seen)]))
+
+    @var.setter
+    def var(self, value: float) -> None:
+        pass
+
 
 class LowRankSVR:
     """Insensitive regression on rank-limited kernel features (pivoted partial Cholesky)."""
 
-    def __init__(self, rank: int = 128, seed: int = 0, epochs: int = 8) -> None:
-        self.rank, self.seed, self.epochs = rank, seed, epochs
+    def __init__(self, rank: int = 128, seed: int = 0, epochs: int = 8, cv: int = 10, subset: int = 200) -> None:
+        self.rank, self.seed, self.epochs, self.cv, self.subset = rank, seed, epochs, cv, subset
 
     def fit(self, x: np.ndarray, y: np.ndarray) -> LowRankSVR:
-        pick = np.random.default_rng(self.seed).permutation(len(x))[:200]
+        pick = np.random.default_rng(self.seed).permutation(len(x))[: self.subset]
         s = gp.squared_distances(x[pick], x[pick])
         self.length = max(float(np.median(s[s > 0])) if (s > 0).any() else 1.0, 1e-9)
         left, pivots, cols = np.ones(len(x)), [], []
@@ -213,7 +242,7 @@ class LowRankSVR:
         k = np.exp(-0.5 * gp.squared_distances(self.basis, self.basis) / self.length) + 1e-8 * np.eye(len(pivots))
         self.map = np.linalg.inv(np.linalg.cholesky(k)).T
         f = self._features(x)
-        self.model = LinearSGD("insensitive", cv=3, epochs=self.epochs, seed=self.seed).fit(f, y)
+        self.model = LinearSGD("insensitive", cv=self.cv, epochs=self.epochs, seed=self.seed).fit(f, y)
         return self
 
     def _features(self, x: np.ndarray) -> np.ndarray:
@@ -294,5 +323,7 @@ MODELS = {
     "seasonal_full": lambda period=24, **o: SeasonalSmoothing(period, **o),
     "seasonal_tail": lambda period=24, cycles=10, **o: SeasonalSmoothing(period, cycles, **o),
 }
+#: Those that learn on from every outcome that arrives after the first request.
+UPDATED = {"online_svr", "online_robust"}
 #: Those that read the whole history at every request instead of a trained state.
 ONLINE = {"lazy_knn", "seasonal_full", "seasonal_tail"}

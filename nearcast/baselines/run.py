@@ -10,7 +10,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from nearcast.baselines.models import MODELS, ONLINE
+from nearcast.baselines.models import MODELS, ONLINE, UPDATED
+from nearcast.operators import series
 from nearcast.operators.series import by_pos
 
 SCHEMA = "sensor_id string, t0 long, h int, mu double, var double, n_neighbours int, train_s double, predict_ms double"
@@ -26,7 +27,8 @@ def _table(rows: list[tuple]) -> pa.Table:
 def trained(c: np.ndarray, cut: int, name: str, horizons: tuple[int, ...], steps: int, d: int, options: dict) -> list[tuple]:
     """Rows (t0, h, mu, var, n, train seconds, predict ms) for ``steps`` requests from ``cut`` - 1 on.
 
-    Offline and online regressors see only outcomes known before the first request.
+    Offline regressors see only outcomes known before the first request; online ones, tick by tick,
+    also every outcome that has arrived by then.
     """
     out = []
     t0s = np.arange(max(d, cut) - 1, min(max(d, cut) - 1 + steps, len(c)))
@@ -51,12 +53,30 @@ def trained(c: np.ndarray, cut: int, name: str, horizons: tuple[int, ...], steps
         model = MODELS[name](**options).fit(x - shift, y - shift)
         spent = time.perf_counter() - began
         began = time.perf_counter()
-        mu, var = model.predict(windows[t0s - d + 1] - shift)
+        if name in UPDATED:
+            mu, var = updating(model, windows - shift, c - shift, t0s, last, d, h)
+        else:
+            mu, var = model.predict(windows[t0s - d + 1] - shift)
         ms = (time.perf_counter() - began) * 1000 / len(t0s)
         out += [(int(t), h, float(m) + shift, float(v), 0, spent, ms) for t, m, v in zip(t0s, mu, var, strict=True)]
     return out
 
 
+def updating(model, windows: np.ndarray, c: np.ndarray, t0s: np.ndarray, last: int, d: int, h: int) -> tuple[np.ndarray, np.ndarray]:
+    """Forecasts at consecutive ticks, each after the model has learnt the outcomes known by then.
+
+    ``last`` is the last window learnt so far; at t0 the window that starts at t0 - d - h + 1 has its outcome.
+    """
+    mu, var = np.zeros(len(t0s)), np.zeros(len(t0s))
+    for i, t0 in enumerate(t0s.tolist()):
+        new = np.arange(last + 1, t0 - d - h + 2)
+        if len(new):
+            model.learn(windows[new], c[new + d - 1 + h])
+            last = int(new[-1])
+        (mu[i],), (var[i],) = model.predict(windows[t0 - d + 1][None])
+    return mu, var
+
+
 def forecasts(df: DataFrame, name: str, horizons: tuple[int, ...] = (1,), steps: int = 50, d: int = 64, **options) -> DataFrame:
     """Forecasts of a named rival for the last ``steps`` ticks of every sensor, with its costs."""
 
@@ -65,7 +85,7 @@ def forecasts(df: DataFrame, name: str, horizons: tuple[int, ...] = (1,), steps:
         c, sensor = table["value"].to_numpy()[order], table["sensor_id"][0].as_py()
         return _table([(sensor, *r) for r in trained(c, len(c) - steps, name, horizons, steps, d, options)])
 
-    return df.select("sensor_id", "pos", "value").groupBy("sensor_id").applyInArrow(run, SCHEMA)
+    return series.spread(df.select("sensor_id", "pos", "value"), "sensor_id").groupBy("sensor_id").applyInArrow(run, SCHEMA)
 
 
 def naive(df: DataFrame, kind: str, h: int = 1, period: int = 24) -> DataFrame:

@@ -43,6 +43,15 @@ def packed(nn: DataFrame, df: DataFrame, req: DataFrame, p: Params) -> DataFrame
     return both.select("sensor_id", "t0", F.col("d").cast("int").alias("d"), F.col("h").cast("int").alias("h"), F.slice("probe", F.size("probe") - F.col("d") + 1, F.col("d")).alias("x0"), F.transform("n", lambda x: x["y"]).alias("y"), F.transform("n", lambda x: x["seg"]).alias("x"))
 
 
+def packed_by_kernel(df: DataFrame, req: DataFrame, p: Params, strategy: str = "index") -> DataFrame:
+    """As ``packed``, from a search that brings segments and outcomes along."""
+    nn = search.neighbours_with_values(df, req, p, strategy)
+    rows = nn.groupBy("sensor_id", "t0", "d").agg(F.sort_array(F.collect_list(F.struct("rank", "ys", "seg"))).alias("n"))
+    at = F.explode(F.array(*[F.struct(F.lit(h).alias("h"), F.lit(i).alias("i")) for i, h in enumerate(p.horizons)])).alias("at")
+    both = series.spread(rows, "sensor_id", "t0", "d").join(req.select("sensor_id", "t0", "probe"), ["sensor_id", "t0"]).select("*", at)
+    return both.select("sensor_id", "t0", F.col("d").cast("int").alias("d"), F.col("at.h").cast("int").alias("h"), F.slice("probe", F.size("probe") - F.col("d") + 1, F.col("d")).alias("x0"), F.transform("n", lambda x: x["ys"][F.col("at.i")]).alias("y"), F.transform("n", lambda x: x["seg"]).alias("x"))
+
+
 def gp_cell(rows: DataFrame, p: Params) -> DataFrame:
     """(sensor_id, t0, h, k, d, mu, var, n) by a freshly fitted GP for every k of each packed row."""
 
@@ -80,6 +89,8 @@ def loglik(y: Column, mu: Column, var: Column) -> Column:
 
 def forecast(df: DataFrame, req: DataFrame, p: Params, cell: str = "mean", how: str = "mixture", strategy: str = "index", engine: str = "arrow") -> DataFrame:
     """Forecasts of independent requests with equal weights: search once, serve every k, length and horizon."""
+    if cell == "gp" and engine == "arrow":
+        return combine(gp_cell(packed_by_kernel(df, req, p, strategy), p), how)
     nn = search.suffix_knn(df, req, p, strategy, engine)
     cells = mean_cell(search.outcomes(nn, df, p.horizons), p) if cell == "mean" else gp_cell(packed(nn, df, req, p), p)
     return combine(cells, how)
@@ -100,7 +111,7 @@ def replay(df: DataFrame, p: Params, steps: int, cell: str = "mean", variant: st
         types = (pa.string(), pa.int64(), pa.int32(), pa.float64(), pa.float64(), pa.int32())
         return pa.table({n: pa.array(c, t) for n, c, t in zip(("sensor_id", "t0", "h", "mu", "var", "n_neighbours"), cols, types, strict=True)})
 
-    return df.select("sensor_id", "pos", "value").groupBy("sensor_id").applyInArrow(run, FORECASTS)
+    return series.spread(df.select("sensor_id", "pos", "value"), "sensor_id").groupBy("sensor_id").applyInArrow(run, FORECASTS)
 
 
 def with_truth(forecasts: DataFrame, df: DataFrame) -> DataFrame:

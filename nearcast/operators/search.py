@@ -154,6 +154,11 @@ def suffix_knn(df: DataFrame, req: DataFrame, p: Params, strategy: str = "index"
     return select(measured, p.k).select("sensor_id", "t0", F.col("d").cast("int").alias("d"), F.col("rank").cast("int").alias("rank"), "t", "dist")
 
 
+def neighbours_with_values(df: DataFrame, req: DataFrame, p: Params, strategy: str = "index") -> DataFrame:
+    """Neighbours with their segments and outcomes: (.., seg, ys)."""
+    return _arrow_knn(series.chunk(df, p), req, p, strategy, True)
+
+
 def with_requests(chunks: DataFrame, req: DataFrame, p: Params) -> DataFrame:
     """Chunks beside the requests of their sensor, one row a chunk and request, pruned by eligibility."""
     side = req.withColumnRenamed("sensor_id", "__s")
@@ -162,60 +167,85 @@ def with_requests(chunks: DataFrame, req: DataFrame, p: Params) -> DataFrame:
     return chunks.join(side, (chunks["sensor_id"] == side["__s"]) & (chunks["own_lo"] + p.h <= side["t0"])).drop("__s")
 
 
-def _arrow_knn(chunks: DataFrame, req: DataFrame, p: Params, strategy: str) -> DataFrame:
-    """Local search per chunk (its own k best bound the global ones), then one merge."""
+def _arrow_knn(chunks: DataFrame, req: DataFrame, p: Params, strategy: str, with_values: bool = False) -> DataFrame:
+    """Local search per chunk (its own k best bound the global ones), then one merge.
+
+    ``with_values`` adds what a cell needs, read where the values are at hand: ``seg`` and ``ys``
+    (outcomes by horizon), so that no segment is built for a candidate that is not a neighbour.
+    """
     rows = with_requests(chunks, req, p).select("sensor_id", "first_pos", "own_lo", "own_hi", "vals", "t0", "probe")
 
     def run(it):
         for batch in it:
-            cols = [c.to_pylist() for c in batch.columns[:4]]
-            out = []
-            for i in range(batch.num_rows):
-                sensor, first, lo, hi = (c[i] for c in cols)
-                c = batch.column(4)[i].values.to_numpy(zero_copy_only=False)
-                t0, probe = batch.column(5)[i].as_py(), batch.column(6)[i].values.to_numpy(zero_copy_only=False)
-                for d, t, dist, _ in chunk_search(c, first, lo, hi, probe, t0, p, strategy):
-                    out += zip([sensor] * len(t), [t0] * len(t), [d] * len(t), t.tolist(), dist.tolist())
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out, strict=True), (pa.string(), pa.int64(), pa.int32(), pa.int64(), pa.float64()), strict=True)], names=["sensor_id", "t0", "d", "t", "dist"])
-
-    local = rows.mapInArrow(run, "sensor_id string, t0 long, d int, t long, dist double")
-    return select(local, p.k).select("sensor_id", "t0", "d", F.col("rank").cast("int").alias("rank"), "t", "dist")
-
-
-def chunk_search(c: np.ndarray, first: int, own_lo: int, own_hi: int, probe: np.ndarray, t0: int, p: Params, strategy: str, index: kernels.TileIndex | None = None):
-    """Per length: (d, starts, distances, measures) of the segments that end inside a chunk's own range.
-
-    Only values up to t0 are known to a request; later ones in the chunk are cut off first.
+            for lo in range(0, batch.num_rows, TOGETHER):
+                part, out = batch.slice(lo, TOGETHER), []
+                sensor, first, own_lo, own_hi, t0 = (part.column(i).to_pylist() for i in (0, 1, 2, 3, 5))
+                many = [
+                    (part.column(4)[i].values.to_numpy(zero_copy_only=False), first[i], own_lo[i], own_hi[i], part.column(6)[i].values.to_numpy(zero_copy_only=False), t0[i], (sensor[i], first[i]))
+                    for i in range(part.num_rows)
+                ]
+                for i, found in enumerate(chunk_searches(many, p, strategy)):
+                    c = many[i][0]
+                    for d, t, dist, _ in found:
+                        more = ()
+                        if with_values:
+                            own = [int(x) - first[i] for x in t]
+                            more = ([c[x : x + d] for x in own], [c[[x + d - 1 + h for h in p.horizons]] for x in own])
+                        out += zip([sensor[i]] * len(t), [t0[i]] * len(t), [d] * len(t), t.tolist(), dist.tolist(), *more)
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out, strict=True), types, strict=True)], names=names)
+
+    kind = "sensor_id string, t0 long, d int, t long, dist double" + (", seg array<double>, ys array<double>" if with_values else "")
+    names = [x.split()[0] for x in kind.split(", ")]
+    types = (pa.string(), pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.list_(pa.float64()), pa.list_(pa.float64()))[: len(names)]
+    local = rows.mapInArrow(run, kind)
+    return select(local, p.k).select("sensor_id", "t0", "d", F.col("rank").cast("int").alias("rank"), "t", "dist", *names[5:])
+
+
+def chunk_searches(rows: list[tuple], p: Params, strategy: str) -> list[list[tuple]]:
+    """Per row (c, first, own_lo, own_hi, probe, t0, chunk key) and length: (d, starts, distances, measures)
+    of the segments that end inside a chunk's own range.
+
+    All rows' candidates are measured together, and rows of one chunk share its half of the index.
+    Segments whose outcome is not known at t0 are never candidates; later values in the chunk can
+    only widen an envelope, which stays a bound.
     """
-    shift = (-first) % p.omega  # tiles begin at multiples of omega
-    c = c[: max(0, t0 - first + 1)]
-    tb = None
-    if strategy == "index" and len(c) > shift:
-        index = index or kernels.TileIndex(c[shift:], p.rho, p.omega)
-        if len(probe) >= p.omega:
+    out: list[list[tuple]] = [[] for _ in rows]
+    jobs, places = [], []
+    known_key, index = None, None
+    for i, (whole, first, own_lo, own_hi, probe, t0, key) in enumerate(rows):
+        shift = (-first) % p.omega  # tiles begin at multiples of omega
+        c = whole[: max(0, t0 - first + 1)]
+        tb = None
+        if strategy == "index" and len(whole) > shift and len(probe) >= p.omega:
+            if index is None or key != known_key:
+                index, known_key = kernels.TileIndex(whole[shift:], p.rho, p.omega), key
             index.build(probe, t0)
-        tb = index.bounds(p.lengths) if index.rows else None
-    for d in p.lengths:
-        if d > len(probe):
-            continue
-        lowest, last = own_lo - d + 1 - first, min(own_hi - d + 1, t0 - d + 1 - p.h) - first
-        if p.exclude_overlap:
-            last = min(last, t0 - 2 * d + 1 - first)
-        if strategy == "cascade":
-            t, dist = kernels.cascade(c, probe, d, p.k, last, p.rho, lowest)
-            info = {}
-        else:
+            tb = index.bounds(p.lengths)
+        for d in p.lengths:
+            if d > len(probe):
+                continue
+            lowest, last = own_lo - d + 1 - first, min(own_hi - d + 1, t0 - d + 1 - p.h) - first
+            if p.exclude_overlap:
+                last = min(last, t0 - 2 * d + 1 - first)
+            if strategy == "cascade":
+                t, dist = kernels.cascade(c, probe, d, p.k, last, p.rho, lowest)
+                out[i].append((d, t + first, dist, {}))
+                continue
             lb = None
             if strategy == "direct":
                 lb = kernels.chosen(kernels.direct_bounds(c, probe, d, p.rho), p.bound)
             elif strategy == "index":
-                lb = np.zeros(max(0, len(c) - d + 1))
+                lb = np.zeros(max(0, len(whole) - d + 1))
                 if tb is not None:
                     own = kernels.chosen(tb[d], p.bound)
                     lb[shift : shift + len(own)] = own
-            t, dist, info = kernels.knn(c, probe, d, p.k, last, d if strategy == "scan_full" else p.rho, lb, p.threshold, None, lowest)
-        yield d, t + first, dist, info
+            jobs.append({"c": c, "q": probe[len(probe) - d :], "k": p.k, "last": last, "lowest": lowest, "lb": lb})
+            places.append((i, d, first))
+    rho = p.longest if strategy == "scan_full" else p.rho
+    for (i, d, first), (t, dist, info) in zip(places, kernels.knn_many(jobs, rho, p.threshold), strict=True):
+        out[i].append((d, t + first, dist, info))
+    return out
 
 
 def prefix(nn: DataFrame, ks: tuple[int, ...]) -> DataFrame:
@@ -251,33 +281,78 @@ def continuous(df: DataFrame, p: Params, steps: int, back: int | None = None) ->
     """
     back = 0 if back is None else back
 
-    def run(table: pa.Table) -> pa.Table:
-        order = np.argsort(table["pos"].to_numpy())
-        c, sensor = table["value"].to_numpy()[order], table["sensor_id"][0].as_py()
-        rows = []
-        for t0, d, t, dist in sliding_search(c, len(c) - 1 - back - steps + 1, steps, p):
-            rows += [(sensor, t0, d, i + 1, int(x), float(y)) for i, (x, y) in enumerate(zip(t, dist, strict=True))]
-        cols = list(zip(*rows, strict=True)) if rows else [[]] * 6
-        return pa.table({n: pa.array(c, k) for n, c, k in zip(("sensor_id", "t0", "d", "rank", "t", "dist"), cols, (pa.string(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.float64()), strict=True)})
-
-    return df.select("sensor_id", "pos", "value").groupBy("sensor_id").applyInArrow(run, NEIGHBOURS)
+    def run(it):
+        for many in _whole(it):
+            rows = []
+            for sensor, t0, d, t, dist in sliding_searches([(s, c, len(c) - back - steps) for s, c in many], steps, p):
+                rows += [(sensor, t0, d, i + 1, int(x), float(y)) for i, (x, y) in enumerate(zip(t, dist, strict=True))]
+            if rows:
+                types = (pa.string(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.float64())
+                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), types, strict=True)], names=["sensor_id", "t0", "d", "rank", "t", "dist"])
+
+    dealt = series.spread(df.select("sensor_id", "pos", F.col("value").cast("double").alias("value")), "sensor_id").sortWithinPartitions("sensor_id", "pos")
+    return dealt.mapInArrow(run, NEIGHBOURS)
+
+
+#: Sensors, and values of them, that a task searches in step with each other.
+TOGETHER, TOGETHER_VALUES = 256, 4_000_000
+
+
+def _whole(it):
+    """Groups of whole sensors (id, values) from rows sorted by sensor and position."""
+    held: list[tuple[str, np.ndarray]] = []
+    sensor, parts, size = None, [], 0
+    for batch in it:
+        ids, values = batch.column(0), batch.column(2).to_numpy(zero_copy_only=False)
+        code = ids.dictionary_encode()
+        index = code.indices.to_numpy(zero_copy_only=False)
+        cut = np.flatnonzero(np.concatenate(([True], index[1:] != index[:-1], [True]))) if len(index) else np.zeros(1, np.int64)
+        for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
+            name = code.dictionary[int(index[a])].as_py()
+            if parts and name != sensor:
+                held.append((sensor, np.concatenate(parts)))
+                size += len(held[-1][1])
+                parts = []
+                if len(held) >= TOGETHER or size >= TOGETHER_VALUES:
+                    yield held
+                    held, size = [], 0
+            sensor = name
+            parts.append(values[a:b])
+    if parts:
+        held.append((sensor, np.concatenate(parts)))
+    if held:
+        yield held
+
+
+def sliding_searches(many: list[tuple[str, np.ndarray, int]], steps: int, p: Params):
+    """(sensor, t0, d, starts, distances) of consecutive t0 of each (sensor, values, first t0), in step.
+
+    Each sensor slides its own index and carries its thresholds over; what survives the bounds of
+    a step is measured for all sensors together.
+    """
+    carried: dict[tuple[int, int], np.ndarray] = {}
+    index: dict[int, kernels.TileIndex] = {}
+    for step in range(steps):
+        jobs, places = [], []
+        for i, (sensor, c, start) in enumerate(many):
+            t0 = start + step
+            if t0 - p.longest + 1 < 0 or t0 >= len(c):
+                continue
+            if i not in index:
+                index[i] = kernels.TileIndex(c[: t0 + 1], p.rho, p.omega)
+                index[i].build(c[t0 - p.longest + 1 : t0 + 1], t0)
+            else:
+                index[i].slide(float(c[t0]))
+            tb = index[i].bounds(p.lengths)
+            for d in p.lengths:
+                jobs.append({"c": c[: t0 + 1], "q": index[i].probe[p.longest - d :], "k": p.k, "last": t0 - d + 1 - p.h, "lb": kernels.chosen(tb[d], p.bound), "carried": carried.get((i, d))})
+                places.append((i, sensor, t0, d))
+        for (i, sensor, t0, d), (t, dist, _) in zip(places, kernels.knn_many(jobs, p.rho, "carry"), strict=True):
+            carried[i, d] = t
+            yield sensor, t0, d, t, dist
 
 
 def sliding_search(c: np.ndarray, start: int, steps: int, p: Params):
-    """(t0, d, starts, distances) for consecutive t0, sliding one index and carrying thresholds."""
-    carried: dict[int, np.ndarray] = {}
-    index = None
-    for t0 in range(start, start + steps):
-        if t0 - p.longest + 1 < 0 or t0 >= len(c):
-            continue
-        if index is None:
-            index = kernels.TileIndex(c[: t0 + 1].copy(), p.rho, p.omega)
-            index.build(c[t0 - p.longest + 1 : t0 + 1], t0)
-        else:
-            index.slide(float(c[t0]))
-        tb = index.bounds(p.lengths)
-        for d in p.lengths:
-            last = t0 - d + 1 - p.h
-            t, dist, _ = kernels.knn(c[: t0 + 1], index.probe, d, p.k, last, p.rho, kernels.chosen(tb[d], p.bound), "carry", carried.get(d))
-            carried[d] = t
-            yield t0, d, t, dist
+    """(t0, d, starts, distances) of one sensor."""
+    for _, t0, d, t, dist in sliding_searches([("", c, start)], steps, p):
+        yield t0, d, t, dist

@@ -84,6 +84,16 @@ def pairs(df: DataFrame, d: int, h: int) -> DataFrame:
     return out.where((F.size("seg") == d) & F.col("y").isNotNull())
 
 
+def spread(df: DataFrame, *keys: str) -> DataFrame:
+    """Rows dealt by key to a stated number of tasks, several a core.
+
+    Adaptive execution would merge them by their few bytes, but the work behind a row is what counts.
+    """
+    spark = df.sparkSession
+    n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 3 * spark.sparkContext.defaultParallelism)
+    return df.repartition(n, *keys)
+
+
 def chunk(df: DataFrame, p: Params, tiles_per_chunk: int | None = None) -> DataFrame:
     """(sensor_id, chunk_id, first_pos, own_lo, own_hi, vals): blocks of whole tiles with halos.
 
@@ -98,7 +108,7 @@ def chunk(df: DataFrame, p: Params, tiles_per_chunk: int | None = None) -> DataF
     lo, hi = F.greatest(F.lit(0), F.floor((pos - right) / size)).cast("long"), F.floor((pos + left) / size).cast("long")
     last = df.groupBy("sensor_id").agg(F.max("pos").alias("last"))
     owned = df.join(last, "sensor_id").select("sensor_id", "pos", "value", "last", F.explode(F.sequence(lo, hi)).alias("chunk_id")).where(F.col("chunk_id") * size <= F.col("last"))
-    packed = owned.groupBy("sensor_id", "chunk_id").agg(F.min("pos").alias("first_pos"), F.first("last").alias("last"), F.sort_array(F.collect_list(F.struct("pos", "value"))).alias("v"))
+    packed = spread(owned, "sensor_id", "chunk_id").groupBy("sensor_id", "chunk_id").agg(F.min("pos").alias("first_pos"), F.first("last").alias("last"), F.sort_array(F.collect_list(F.struct("pos", "value"))).alias("v"))
     return packed.select("sensor_id", "chunk_id", "first_pos", (F.col("chunk_id") * size).alias("own_lo"), F.least(F.col("chunk_id") * size + size - 1, F.col("last")).alias("own_hi"), F.transform("v", lambda x: x["value"]).alias("vals"))
 
 

@@ -61,7 +61,7 @@ class SuffixKnn:
             c = np.array([v for _, v in sorted(self.values)])
             t0 = len(c) - 1
             if len(c) >= self.p.longest:
-                for d, t, dist, _ in search.chunk_search(c, 0, 0, t0, c[-self.p.longest :], t0, self.p, "index"):
+                for d, t, dist, _ in search.chunk_searches([(c, 0, 0, t0, c[-self.p.longest :], t0, None)], self.p, "index")[0]:
                     for i, (a, b) in enumerate(zip(t.tolist(), dist.tolist(), strict=True)):
                         yield self.sensor, t0, d, i + 1, a, b
 

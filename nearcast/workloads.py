@@ -203,7 +203,7 @@ def bound_cost(spark: SparkSession, df: DataFrame, p: Params = PAPER, steps: int
         cols = list(zip(*out, strict=True)) if out else [[]] * 4
         return pa.table({n: pa.array(x, k) for n, x, k in zip(("sensor_id", "way", "point_ops", "seconds"), cols, (pa.string(), pa.string(), pa.int64(), pa.float64()), strict=True)})
 
-    return df.select("sensor_id", "pos", "value").groupBy("sensor_id").applyInArrow(run, "sensor_id string, way string, point_ops long, seconds double")
+    return series.spread(df.select("sensor_id", "pos", "value"), "sensor_id").groupBy("sensor_id").applyInArrow(run, "sensor_id string, way string, point_ops long, seconds double")
 
 
 OFFLINE = ("projected_gp", "inducing_gp", "lowrank_svr", "sgd_svr", "sgd_robust")

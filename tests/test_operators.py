@@ -168,3 +168,52 @@ def test_parameters_are_checked():
     for bad in ({"lengths": ()}, {"rho": -1}, {"bound": "x"}, {"threshold": "y"}):
         with pytest.raises(ValueError):
             Params(**bad)
+
+
+def test_neighbours_bring_their_values(df):
+    """Segments and outcomes from the chunk kernel equal those joined afterwards."""
+    req = search.requests(df, P, back=5)
+    key = ["sensor_id", "t0", "d", "h"]
+    a, b = (x.orderBy(*key).collect() for x in (predict.packed(search.suffix_knn(df, req, P), df, req, P), predict.packed_by_kernel(df, req, P)))
+    assert len(a) > 0 and a == b
+
+
+def test_projected_process_is_exact_while_all_points_fit():
+    """With room for every point the sequential process equals ordinary conditioning."""
+    from nearcast.functions import gp
+
+    r = np.random.default_rng(2)
+    x = r.normal(size=(20, 3))
+    y = np.sin(x.sum(1)) + 0.1 * r.normal(size=20)
+    m = MODELS["projected_gp"](active=64, novel=1e-6).fit(x, y)
+    z = r.normal(size=(5, 3))
+    mu, var = m.predict(z)
+    s, s0 = gp.squared_distances(x, x), gp.squared_distances(z, x)
+    for i in range(5):
+        a, b = gp.condition(m.theta, s, s0[i], y)
+        assert mu[i] == pytest.approx(a, abs=2e-3) and var[i] == pytest.approx(b, abs=2e-3)  # near copies in the set cost digits
+    assert len(MODELS["projected_gp"](active=7).fit(x, y).b) == 7
+
+
+def test_updating_rival_beats_its_frozen_copy_after_a_drift():
+    from nearcast.baselines import run
+
+    r = np.random.default_rng(4)
+    c = np.concatenate((np.sin(np.arange(900) / 5), -2 * np.sin(np.arange(300) / 5) + 1.5)) + 0.05 * r.normal(size=1200)
+    d, h, cut = 12, 1, 900
+    rows = run.trained(c, cut, "online_robust", (h,), 250, d, {})
+    windows = np.lib.stride_tricks.sliding_window_view(c, d)
+    last = cut - d - h
+    x, y = windows[: last + 1], c[d - 1 + h : d + h + last]
+    frozen = MODELS["online_robust"]().fit(x - y.mean(), y - y.mean())
+    t0s = np.array([t for t, *_ in rows])
+    still = frozen.predict(windows[t0s - d + 1] - y.mean())[0] + y.mean()
+    own = np.array([mu for _, _, mu, *_ in rows])
+    truth = c[t0s + h]
+    assert np.abs(own - truth).mean() < np.abs(still - truth).mean()
+    # against a plain loop: fit, then learn one outcome a tick
+    m = MODELS["online_robust"]().fit(x - y.mean(), y - y.mean())
+    for i, t0 in enumerate(t0s[:40]):
+        if i:
+            m.learn((windows[t0 - d - h + 1] - y.mean())[None], c[[t0]] - y.mean())
+        assert own[i] == pytest.approx(float(m.predict((windows[t0 - d + 1] - y.mean())[None])[0][0]) + y.mean())
