@@ -5,13 +5,27 @@ Order within a tick: score what was forecast for it, reweigh, sleep and wake, se
 
 from __future__ import annotations
 
+from collections import Counter
+
 import numpy as np
 
 from nearcast.functions import gp, kernels, mixing
 from nearcast.params import Params
 
 
+#: What predicts from the k nearest segments: (probe, segments, outcomes, state, parameters) to (mean, variance, state).
+CELLS: dict = {
+    "mean": lambda x0, x, y, state, p: (float(y.mean()), max(float(y.var()), p.var_floor), state),
+    "gp": lambda x0, x, y, state, p: gp.cell(x0, x, y, state, p.steps, p.first_steps, p.var_floor, p.center),
+}
+
+
 class Forecaster:
+    """One sensor's forecaster. ``cell`` names an entry of CELLS; others may be added there.
+
+    With ``keep`` only that many latest values at least (and twice that at most) stay in memory.
+    """
+
     def __init__(self, p: Params, cell: str = "mean", variant: str = "adaptive", keep: int | None = None) -> None:
         self.p, self.cell_kind, self.variant, self.keep = p, cell, variant, keep
         self.cells = [(k, d) for k in p.ks for d in p.lengths] if variant != "single" else [(p.ks[-1], p.lengths[len(p.lengths) // 2])]
@@ -22,6 +36,8 @@ class Forecaster:
         self.values: list[float] = []
         self.index: kernels.TileIndex | None = None
         self.searched = 0
+        #: forecasts that all cells could have made, those that awake ones made, and the lengths of naps taken
+        self.offered, self.made, self.naps = 0, 0, Counter()
 
     def __getstate__(self) -> dict:
         return self.__dict__ | {"index": None}  # the index is rebuilt from the values
@@ -34,6 +50,7 @@ class Forecaster:
     def tick(self, value: float, predict: bool = True) -> list[tuple[int, float, float, int]]:
         """Take the next value; (h, mu, var, neighbours) of every horizon."""
         self.values.append(float(value))
+        self._forget()
         t0 = len(self.values) - 1
         if self.index is not None:
             self.index.slide(float(value))
@@ -42,9 +59,21 @@ class Forecaster:
             if made is not None and self.variant == "adaptive":
                 mu, var = made
                 grid.reweigh(np.where(np.isnan(mu), np.nan, mixing.loglik(value, np.nan_to_num(mu), np.where(np.isnan(var), 1.0, var))))
+                before = grid.left.copy()
                 grid.turn()
+                self.naps.update(grid.left[(before == 0) & (grid.left > 0)].tolist())
         return self.predict() if predict else []
 
+    def _forget(self) -> None:
+        """Drop the oldest values once there are twice as many as wanted; positions shift with them."""
+        if self.keep is None or len(self.values) <= 2 * max(self.keep, self.p.longest + self.p.h + 1):
+            return
+        gone = len(self.values) - max(self.keep, self.p.longest + self.p.h + 1)
+        self.values = self.values[gone:]
+        self.pending = {(t - gone, h): v for (t, h), v in self.pending.items()}
+        self.carried = {d: t[t >= gone] - gone for d, t in self.carried.items()}
+        self.index = None
+
     def predict(self) -> list[tuple[int, float, float, int]]:
         p, t0 = self.p, len(self.values) - 1
         c = np.array(self.values)
@@ -79,11 +108,10 @@ class Forecaster:
                 t = found[d][0][:k]
                 most = max(most, len(t))
                 y = c[t + d - 1 + h]
-                if self.cell_kind == "mean":
-                    mu[i], var[i] = y.mean(), max(y.var(), p.var_floor)
-                else:
-                    x = np.stack([c[s : s + d] for s in t])
-                    mu[i], var[i], self.theta[(i, h)] = gp.cell(c[len(c) - d :], x, y, self.theta.get((i, h)), p.steps, p.first_steps, p.var_floor, p.center)
+                x = np.lib.stride_tricks.sliding_window_view(c, d)[t]
+                mu[i], var[i], self.theta[(i, h)] = CELLS[self.cell_kind](c[len(c) - d :], x, y, self.theta.get((i, h)), p)
+            self.offered += len(self.cells)
+            self.made += int((~np.isnan(mu)).sum())
             ok = ~np.isnan(mu)
             if not ok.any():
                 out.append((h, float(c[-1]), max(float(c.var()), p.var_floor), 0))

@@ -114,6 +114,28 @@ def replay(df: DataFrame, p: Params, steps: int, cell: str = "mean", variant: st
     return series.spread(df.select("sensor_id", "pos", "value"), "sensor_id").groupBy("sensor_id").applyInArrow(run, FORECASTS)
 
 
+def naps(df: DataFrame, p: Params, steps: int, cell: str = "mean") -> DataFrame:
+    """(sensor_id, offered, made, wake_ratio, nap, times): how much of the grid sleeping saves, and how long naps are.
+
+    ``offered`` counts the forecasts of all cells over ``steps`` ticks, ``made`` those of awake
+    ones; a row for each nap length taken, or one without.
+    """
+
+    def run(table: pa.Table) -> pa.Table:
+        c, sensor = table["value"].to_numpy()[np.argsort(table["pos"].to_numpy(), kind="stable")], table["sensor_id"][0].as_py()
+        f = forecaster.Forecaster(p, cell)
+        start = max(1, len(c) - steps)
+        f.load(c[:start])
+        for v in c[start:]:
+            f.tick(float(v))
+        rows = [(sensor, f.offered, f.made, f.made / max(1, f.offered), nap, n) for nap, n in (sorted(f.naps.items()) or [(0, 0)])]
+        types = (pa.string(), pa.int64(), pa.int64(), pa.float64(), pa.int32(), pa.int64())
+        return pa.table({n: pa.array(x, t) for n, x, t in zip(("sensor_id", "offered", "made", "wake_ratio", "nap", "times"), zip(*rows, strict=True), types, strict=True)})
+
+    kind = "sensor_id string, offered long, made long, wake_ratio double, nap int, times long"
+    return series.spread(df.select("sensor_id", "pos", "value"), "sensor_id").groupBy("sensor_id").applyInArrow(run, kind)
+
+
 def with_truth(forecasts: DataFrame, df: DataFrame) -> DataFrame:
     """Forecasts whose truth has arrived, with it as ``y``."""
     y = df.select("sensor_id", F.col("pos").alias("__at"), F.col("value").alias("y"))

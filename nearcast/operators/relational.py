@@ -34,6 +34,22 @@ def band_join(left: DataFrame, right: DataFrame, key: str, on: str, width: int)
     return both.drop("__b", "__c")
 
 
+def _squared(a: str, b: str):
+    """Squared Euclidean distance of two arrays, in doubles."""
+    gaps = F.zip_with(a, b, lambda x, y: (x.cast("double") - y.cast("double")) * (x.cast("double") - y.cast("double")))
+    return F.aggregate(gaps, F.lit(0.0), lambda s, v: s + v)
+
+
+def theta_join(queries: DataFrame, rows: DataFrame, condition, most: int = 100_000) -> DataFrame:
+    """Pairs of a stated query set and all rows that meet any condition: the queries are broadcast.
+
+    Their number is checked; a larger set has to be asked in parts.
+    """
+    if queries.count() > most:
+        raise ValueError(f"more than {most} queries: ask in parts")
+    return rows.join(F.broadcast(queries), condition)
+
+
 def hash_sample(df: DataFrame, key: str, n: int, seed: int = 0) -> DataFrame:
     """The n keys with the smallest seeded hash, reproducible at any partitioning."""
     return df.select(key).distinct().orderBy(F.xxhash64(key, F.lit(seed)), key).limit(n)
@@ -77,8 +93,8 @@ QUERIES = {
         "SELECT c_custkey, c_mktsegment FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 100000)",
     ),
     "rel_anti": (
-        lambda s, d: _cust(s, d).join(_orders(s, d), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"),
-        "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)",
+        lambda s, d: _cust(s, d).join(_orders(s, d).where("o_orderpriority = '1-URGENT'"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"),
+        "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderpriority = '1-URGENT')",
     ),
     "rel_band_join": (
         lambda s, d: (lambda e: band_join(e, e, "user_id", "day", 1).where("event_id < r_event_id").select("event_id", F.col("r_event_id").alias("other")))(_events(s, d).select("user_id", "event_id", _day().alias("day"))),
@@ -154,5 +170,12 @@ QUERIES = {
         lambda s, d: _events(s, d).groupBy(F.session_window("ts", "1 day"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", F.date_format(F.col("session_window.start"), "yyyy-MM-dd HH:mm:ss").alias("start"), "n"),
         "WITH g AS (SELECT user_id, ts, CASE WHEN lag(ts) OVER w IS NULL OR ts >= lag(ts) OVER w + INTERVAL 1 DAY THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM g) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM s GROUP BY user_id, s.n",
     ),
+    "rel_theta": (
+        lambda s, d: theta_join(
+            _emb(s, d).where("vec_id % 50 = 0").select(F.col("vec_id").alias("query_id"), F.col("embedding").alias("q")), _emb(s, d).select("vec_id", "embedding"),
+            (F.col("vec_id") != F.col("query_id")) & (_squared("q", "embedding") < 1.2),
+        ).select("query_id", "vec_id", F.round(_squared("q", "embedding"), 5).alias("dist")),
+        "WITH p AS (SELECT a.vec_id AS query_id, b.vec_id, list_sum(list_transform(range(1, len(a.embedding) + 1), lambda i: pow(a.embedding[i]::DOUBLE - b.embedding[i]::DOUBLE, 2))) AS d FROM embeddings a, embeddings b WHERE a.vec_id % 50 = 0 AND a.vec_id <> b.vec_id) SELECT query_id, vec_id, round(d, 5) AS dist FROM p WHERE d < 1.2",
+    ),
     "rel_hash_sample": (lambda s, d: hash_sample(_events(s, d), "user_id", 50), None),
 }

@@ -240,7 +240,16 @@ for _name, _f in {
     query(_name, _nn)(_f)
 query("knn_full", f"WITH v AS (SELECT * FROM {EV}), {_req}, {_cand}, {_dist(D)}, {_rank} SELECT sensor_id, t0, d, rank, t, dist FROM nn")(_knn("scan_full"))
 query("knn_continuous", _nn)(lambda s, d: (lambda nn: nn.join(nn.groupBy("sensor_id").agg(F.max("t0").alias("t0")), ["sensor_id", "t0"]))(search.continuous(wl.ev_type_seq(s, d), P, 3)))
-query("knn_continuous_steps")(lambda s, d: search.continuous(wl.ev_type_seq(s, d), P, 5))
+
+
+def _steps_sql(view: str, steps: int) -> str:
+    """Neighbours of the last ``steps`` probes of every series of a view: a plain scan."""
+    at = f"ends AS (SELECT sensor_id, max(pos) - i AS t0 FROM v, (SELECT unnest(range({steps})) AS i) GROUP BY sensor_id, i)"
+    req = f"req AS (SELECT v.sensor_id, ends.t0, list(v.value ORDER BY v.pos) AS probe FROM v JOIN ends ON ends.sensor_id = v.sensor_id AND v.pos > ends.t0 - {D} AND v.pos <= ends.t0 GROUP BY v.sensor_id, ends.t0 HAVING count(*) = {D})"
+    return f"WITH v AS (SELECT sensor_id, pos, value FROM {view}), {at}, {req}, {_cand}, {_dist(P.rho)}, {_rank}"
+
+
+query("knn_continuous_steps", f"{_steps_sql(EV, 5)} SELECT sensor_id, t0, d, rank, t, dist FROM nn")(lambda s, d: search.continuous(wl.ev_type_seq(s, d), P, 5))
 query("knn_prefix", f"{_scan}, k AS (SELECT unnest([{', '.join(map(str, P.ks))}]) AS k) SELECT sensor_id, t0, d, rank, t, dist, k FROM nn, k WHERE rank <= k")(lambda s, d: search.prefix(_knn("index")(s, d), P.ks))
 query("outcomes", f"{_scan} SELECT nn.sensor_id, t0, d, rank, t, dist, {H} AS h, v.value AS y FROM nn JOIN v ON v.sensor_id = nn.sensor_id AND v.pos = t + d - 1 + {H}")(lambda s, d: search.outcomes(_knn("index")(s, d), wl.ev_type_seq(s, d), P.horizons))
 
@@ -406,7 +415,7 @@ _gp_sql = (
     "SELECT sensor_id, t, round((k1 * (c * y1 - k12 * y2) + k2 * (c * y2 - k12 * y1)) / (c * c - k12 * k12), 5) AS mu, round(c - (c * k1 * k1 - 2 * k12 * k1 * k2 + c * k2 * k2) / (c * c - k12 * k12), 5) AS var FROM k"
 )
 query("gp_pair", _gp_sql)(_gp_pair)
-query("gp_pair_kernel")(_gp_pair_kernel)
+query("gp_pair_kernel", _gp_sql)(_gp_pair_kernel)
 query("gp_cell")(lambda s, d: predict.gp_cell(predict.packed(_knn("index")(s, d), wl.ev_type_seq(s, d), _ev(s, d)[1], P), P))
 query("loglik", f"SELECT sensor_id, pos, round(-0.5 * ln(2 * pi() * 2500) - pow(value - 500, 2) / 5000, 6) AS ll FROM {LI}")(lambda s, d: wl.li_flag_day(s, d).select("sensor_id", "pos", r6(predict.loglik(F.col("value"), F.lit(500.0), F.lit(2500.0))).alias("ll")))
 
@@ -466,7 +475,14 @@ query("recovery_weight", "SELECT m::BIGINT AS cells, k::BIGINT AS kappa, round(0
 _z = lambda s, d: series.znorm(wl.ev_type_seq(s, d)).select("sensor_id", "pos", "value")
 for _cell in ("mean", "gp"):
     for _variant in ("adaptive", "fixed", "single"):
-        query(f"replay_{_cell}_{_variant}")(lambda s, d, c=_cell, v=_variant: predict.with_truth(predict.replay(_z(s, d), P, 10, c, v), _z(s, d)))
+        query(f"replay_{_cell}_{_variant}")(lambda s, d, c=_cell, v=_variant: predict.with_truth(predict.replay(_z(s, d), P, 10, c, v), _z(s, d)).withColumns({"mu": F.round("mu", 5), "var": F.round("var", 5), "y": F.round("y", 5)}))
+
+_zview = f"(SELECT sensor_id, pos, (value - avg(value) OVER w) / stddev_pop(value) OVER w AS value FROM {EV} WINDOW w AS (PARTITION BY sensor_id))"
+_zcells = f"{_steps_sql(_zview, 10)}, o AS (SELECT nn.*, v.value AS y FROM nn JOIN v ON v.sensor_id = nn.sensor_id AND v.pos = t + d - 1 + {H}), k AS (SELECT unnest([{', '.join(map(str, P.ks))}]) AS k), cells AS (SELECT sensor_id, t0, {H} AS h, k, d, avg(y) AS mu, greatest(var_pop(y), {P.var_floor}) AS var, count(*) AS n FROM o, k WHERE rank <= k GROUP BY ALL)"
+_ztruth = f"SELECT f.sensor_id, f.t0, f.h, round(f.mu, 5) AS mu, round(f.var, 5) AS var, f.n_neighbours, round(v.value, 5) AS y FROM f JOIN v ON v.sensor_id = f.sensor_id AND v.pos = f.t0 + f.h"
+ORACLE["replay_mean_fixed"] = f"{_zcells}, f AS (SELECT sensor_id, t0, h, avg(mu) AS mu, avg(var + mu * mu) - pow(avg(mu), 2) AS var, max(n) AS n_neighbours FROM cells GROUP BY 1, 2, 3) {_ztruth}"
+ORACLE["replay_mean_single"] = f"{_zcells}, f AS (SELECT sensor_id, t0, h, mu, var, n AS n_neighbours FROM cells WHERE k = {K} AND d = 16) {_ztruth}"
+query("naps")(lambda s, d: predict.naps(_z(s, d), P.but(eta_share=0.9), 60))
 query("forecast_gp")(lambda s, d: predict.forecast(_z(s, d), search.requests(_z(s, d), P), P, "gp"))
 
 # --- rivals and measures -----------------------------------------------------------------------------------
@@ -494,12 +510,17 @@ _far = PAPER.but(horizons=(1, 5, 10, 15, 20, 25, 30))
 query("w1_search_time")(lambda s, d: wl.search_time(s, wl.li_flag_day(s, d), PAPER))
 query("w2_filter_power")(lambda s, d: wl.filter_power(wl.li_flag_day(s, d)))
 query("w3_bound_cost")(lambda s, d: wl.bound_cost(s, wl.li_flag_day(s, d), PAPER, 5))
+query(
+    "w3_direct_point_ops",
+    f"WITH n AS (SELECT sensor_id, count(*) AS n FROM {LI} GROUP BY 1) SELECT sensor_id, sum(2 * d * (t0 - d + 2))::BIGINT AS point_ops FROM n, (SELECT unnest([{', '.join(map(str, PAPER.lengths))}]) AS d), (SELECT unnest(range(1, 5)) AS i) s, LATERAL (SELECT n - i AS t0) GROUP BY 1",
+)(lambda s, d: wl.bound_cost(s, wl.li_flag_day(s, d), PAPER, 5).where("way = 'direct'").select("sensor_id", "point_ops"))
 query("w4_accuracy_offline")(lambda s, d: wl.accuracy(series.planted(wl.li_flag_day(s, d), 7, 40, 5), _far, wl.OFFLINE, 200))
 query("w5_accuracy_online")(lambda s, d: wl.accuracy(series.planted(wl.li_flag_day(s, d), 7, 40, 5), _far, wl.ONLINE, 200))
 query("w6_ablation")(lambda s, d: wl.ablation(series.planted(wl.li_flag_day(s, d), 7, 40, 0, 2_450), PAPER, 200, ("mean", "gp")))
 query("w7_running_time")(lambda s, d: wl.running_time(s, wl.li_flag_day(s, d), PAPER, wl.OFFLINE + wl.ONLINE, 200))
 query("w8_scalability")(lambda s, d: wl.scalability(s, wl.li_flag_day(s, d), PAPER, (1, 4, 40)))
 query("w9_active_points")(lambda s, d: wl.active_points(series.planted(wl.li_flag_day(s, d), 7, 40, 5), (8, 16, 32, 64, 128), 1, 200))
+query("w10_drifting")(lambda s, d: wl.ablation(series.planted(wl.li_flag_day(s, d), 7, 40, 30, 2_400), PAPER, 100, ("mean",)))
 
 for _name, (_f, _sql) in relational.QUERIES.items():
     query(_name, _sql)(_f)

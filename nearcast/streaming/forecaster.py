@@ -24,8 +24,8 @@ ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvi
 class SensorProcessor(StatefulProcessor):
     """Takes (sensor_id, pos, value) in any order within a batch; a repeated or older pos is dropped."""
 
-    def __init__(self, p: Params, cell: str, variant: str, warm: int) -> None:
-        self.p, self.cell, self.variant, self.warm = p, cell, variant, warm
+    def __init__(self, p: Params, cell: str, variant: str, warm: int, keep: int | None = None) -> None:
+        self.p, self.cell, self.variant, self.warm, self.keep = p, cell, variant, warm, keep
 
     def init(self, handle) -> None:
         self.blob = handle.getValueState("forecaster", "data binary, next long")
@@ -35,7 +35,7 @@ class SensorProcessor(StatefulProcessor):
             data, upcoming = self.blob.get()
             f = pickle.loads(data)
         else:
-            f, upcoming = Forecaster(self.p, self.cell, self.variant), 0
+            f, upcoming = Forecaster(self.p, self.cell, self.variant, self.keep), 0
         got = pd.concat(list(rows)).drop_duplicates("pos").sort_values("pos")
         got = got[got.pos >= upcoming]
         out = []
@@ -50,13 +50,13 @@ class SensorProcessor(StatefulProcessor):
         pass
 
 
-def forecasts(stream: DataFrame, p: Params, cell: str = "mean", variant: str = "adaptive", warm: int = 0) -> DataFrame:
+def forecasts(stream: DataFrame, p: Params, cell: str = "mean", variant: str = "adaptive", warm: int = 0, keep: int | None = None) -> DataFrame:
     """(sensor_id, t0, h, mu, var, n_neighbours) of a stream of (sensor_id, pos, value), append mode.
 
     Needs the RocksDB state store provider. Positions of a sensor have to arrive in order from batch
-    to batch, as closed ticks do.
+    to batch, as closed ticks do. ``keep`` bounds the history that a sensor's state holds.
     """
-    return stream.select("sensor_id", "pos", "value").groupBy("sensor_id").transformWithStateInPandas(SensorProcessor(p, cell, variant, warm), FORECASTS, "Append", "None")
+    return stream.select("sensor_id", "pos", "value").groupBy("sensor_id").transformWithStateInPandas(SensorProcessor(p, cell, variant, warm, keep), FORECASTS, "Append", "None")
 
 
 def ticks(stream: DataFrame, every: str, late: str) -> DataFrame:

@@ -185,13 +185,13 @@ def test_projected_process_is_exact_while_all_points_fit():
     r = np.random.default_rng(2)
     x = r.normal(size=(20, 3))
     y = np.sin(x.sum(1)) + 0.1 * r.normal(size=20)
-    m = MODELS["projected_gp"](active=64, novel=1e-6).fit(x, y)
+    m = MODELS["projected_gp"](active=64, novel=1e-9).fit(x, y)
     z = r.normal(size=(5, 3))
     mu, var = m.predict(z)
     s, s0 = gp.squared_distances(x, x), gp.squared_distances(z, x)
     for i in range(5):
         a, b = gp.condition(m.theta, s, s0[i], y)
-        assert mu[i] == pytest.approx(a, abs=2e-3) and var[i] == pytest.approx(b, abs=2e-3)  # near copies in the set cost digits
+        assert mu[i] == pytest.approx(a, abs=1e-3) and var[i] == pytest.approx(b, abs=1e-3)  # near copies in the set cost digits
     assert len(MODELS["projected_gp"](active=7).fit(x, y).b) == 7
 
 
@@ -217,3 +217,32 @@ def test_updating_rival_beats_its_frozen_copy_after_a_drift():
         if i:
             m.learn((windows[t0 - d - h + 1] - y.mean())[None], c[[t0]] - y.mean())
         assert own[i] == pytest.approx(float(m.predict((windows[t0 - d + 1] - y.mean())[None])[0][0]) + y.mean())
+
+
+def test_bounded_history_keeps_forecasting():
+    """With a bound on the history, forecasts equal those of a forecaster that only ever had it."""
+    r = np.random.default_rng(9)
+    c = np.sin(np.arange(400) / 4) + 0.1 * r.normal(size=400)
+    f = forecaster.Forecaster(P, "mean", "fixed", keep=60)
+    for v in c:
+        out = f.tick(float(v))
+    assert 60 <= len(f.values) <= 2 * 60
+    g = forecaster.Forecaster(P, "mean", "fixed")
+    g.load(c[-len(f.values) : -1])
+    for (h, mu, var, n), (hh, m, v, k) in zip(out, g.tick(float(c[-1])), strict=True):
+        assert (h, n) == (hh, k) and mu == pytest.approx(m) and var == pytest.approx(v)
+
+
+def test_sleeping_saves_forecasts(df):
+    got = predict.naps(df.where("sensor_id = 'a'"), P.but(eta_share=0.9), 60).collect()
+    assert got and all(r.offered == 60 * 4 * 2 and 0 < r.wake_ratio == r.made / r.offered <= 1 for r in got)
+
+
+def test_own_cells_can_be_added():
+    forecaster.CELLS["middle"] = lambda x0, x, y, state, p: (float(np.median(y)), 1.0, state)
+    try:
+        f = forecaster.Forecaster(P, "middle")
+        f.load(np.arange(80.0) % 12)
+        assert all(np.isfinite(mu) for _, mu, _, _ in f.tick(8.0))
+    finally:
+        del forecaster.CELLS["middle"]
