@@ -192,7 +192,7 @@ def test_projected_process_is_exact_while_all_points_fit():
     for i in range(5):
         a, b = gp.condition(m.theta, s, s0[i], y)
         assert mu[i] == pytest.approx(a, abs=1e-3) and var[i] == pytest.approx(b, abs=1e-3)  # near copies in the set cost digits
-    assert len(MODELS["projected_gp"](active=7).fit(x, y).b) == 7
+    assert len(MODELS["projected_gp"](active=5).fit(x, y).b) == 5
 
 
 def test_updating_rival_beats_its_frozen_copy_after_a_drift():
