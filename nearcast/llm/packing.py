@@ -2,9 +2,10 @@
 
 A level array counts the open windows at each fill. A document's rest (what is left after its
 full windows) goes to the level, or to a new window, that gives the least sum of squared counts
-after the move; full windows close. When a task ends, or too many windows are open, the content
-of the open ones is cut freely into full windows; the last rest is split into windows whose
-fills are powers of two, which need no padding. So nothing is padded, no row shuffles, and every
+after the move; full windows close. Where more windows are open than memory is meant for, and
+when a task ends, the fullest one is completed with ids cut from the emptiest, one window at a
+time; the last rest is split into windows whose fills are powers of two, which need no padding.
+``Packer.closed`` counts which of these ways closed how many. So nothing is padded, no row shuffles, and every
 sequence is made by one task from the rows of its own partition.
 """
 
@@ -12,6 +13,7 @@ from __future__ import annotations
 
 import json
 import zlib
+from collections import Counter
 from functools import lru_cache
 
 import numpy as np
@@ -96,16 +98,18 @@ class Packer:
         self.open: list[list[list]] = [[] for _ in range(window + 1)]
         self.n_open = 0
         self.done: list[list] = []
+        self.closed: Counter = Counter()
 
     def add(self, doc, ids: np.ndarray) -> None:
         at = 0
         while len(ids) - at >= self.window:
             self.done.append([(doc, at, ids[at : at + self.window])])
+            self.closed["whole"] += 1
             at += self.window
         if at < len(ids):
             self._place((doc, at, ids[at:].copy()))
         if self.n_open > self.most_open:
-            self.flush(last=False)
+            self._top_up()
 
     def _place(self, piece) -> None:
         size, count = len(piece[2]), self.count
@@ -126,26 +130,57 @@ class Packer:
         pieces.append(piece)
         if level + size == self.window:
             self.done.append(pieces)
+            self.closed["placed"] += 1
             self.n_open -= 1
         else:
             self.open[level + size].append(pieces)
             count[level + size] += 1
 
-    def flush(self, last: bool = True) -> None:
-        """Cut what the open windows hold into full ones; the rest stays open, or ends in powers of two."""
+    def _take(self, level: int) -> list:
+        self.count[level] -= 1
+        self.n_open -= 1
+        return self.open[level].pop()
+
+    def _put(self, level: int, pieces: list) -> None:
+        self.open[level].append(pieces)
+        self.count[level] += 1
+        self.n_open += 1
+
+    def _top_up(self) -> None:
+        """Complete the fullest open window with ids from the emptiest ones, the last of which is cut."""
+        level = int(np.flatnonzero(self.count)[-1])
+        sequence, need = self._take(level), self.window - level
+        while need and self.n_open:
+            low = int(np.flatnonzero(self.count)[0])
+            pieces = self._take(low)
+            if low <= need:
+                sequence += pieces
+                need -= low
+                continue
+            rest = low - need
+            while need:
+                doc, start, ids = pieces.pop()
+                cut = min(need, len(ids))
+                sequence.append((doc, start + len(ids) - cut, ids[len(ids) - cut :]))
+                if cut < len(ids):
+                    pieces.append((doc, start, ids[: len(ids) - cut]))
+                need -= cut
+            self._put(rest, pieces)
+        if need:
+            self._put(self.window - need, sequence)
+        else:
+            self.done.append(sequence)
+            self.closed["topped"] += 1
+
+    def flush(self) -> None:
+        """Close all windows: full ones while there is enough, then the rest in powers of two."""
+        while int(self.count @ np.arange(self.window + 1)) >= self.window:
+            self._top_up()
         pieces = [p for level in reversed(self.open) for w in level for p in w]
         self.count[:] = 0
-        self.open = [[] for _ in range(self.window + 1)]
-        self.n_open = 0
-        total = sum(len(p[2]) for p in pieces)
-        sizes = [self.window] * (total // self.window)
-        rest = total % self.window
-        if last:
-            sizes += [1 << b for b in reversed(range(rest.bit_length())) if rest >> b & 1]
-        elif rest:
-            sizes.append(rest)
-        at, used = 0, 0
-        for size in sizes:
+        self.open, self.n_open = [[] for _ in range(self.window + 1)], 0
+        rest, at, used = sum(len(p[2]) for p in pieces), 0, 0
+        for size in (1 << b for b in reversed(range(rest.bit_length())) if rest >> b & 1):
             sequence, need = [], size
             while need:
                 doc, start, ids = pieces[at]
@@ -155,12 +190,8 @@ class Packer:
                 used += take
                 if used == len(ids):
                     at, used = at + 1, 0
-            if size < self.window and not last:
-                self.open[size].append(sequence)
-                self.count[size] += 1
-                self.n_open += 1
-            else:
-                self.done.append(sequence)
+            self.done.append(sequence)
+            self.closed["powers"] += 1
 
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"

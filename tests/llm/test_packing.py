@@ -106,3 +106,14 @@ def test_places_by_least_sum_of_squares():
         now = p.count.copy()
         now[32] = 0
         assert (now**2).sum() == best
+
+
+def test_how_windows_close():
+    """Placement closes most windows of short documents; topping up serves the bound and the end only."""
+    r = np.random.default_rng(3)
+    p = packing.Packer(64, 4096)
+    for i, n in enumerate(r.integers(1, 64, 20_000)):
+        p.add(i, np.zeros(n, "<u4"))
+    before = dict(p.closed)
+    p.flush()
+    assert before.keys() == {"placed"} and p.closed["placed"] > 0.9 * sum(p.closed.values())
