@@ -27,28 +27,47 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that all executors share: ``spark.checkpoint.dir`` of the session.
 
-    Only where the session names none (tests in one process) a temporary one is made.
+    Only where one process is the whole cluster (tests) an unset one is made; elsewhere that is an error.
     """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir has to name a folder that all executors share")
         base = getattr(shared_dir, "own", None)
         if not base:
             base = shared_dir.own = "file://" + tempfile.mkdtemp(prefix="nearcast-")
     return base.rstrip("/")
 
 
+def _stored(spark: SparkSession) -> str:
+    """This application's own part of the shared folder."""
+    return f"{shared_dir(spark)}/nearcast/{spark.sparkContext.applicationId}"
+
+
 def written(df: DataFrame) -> DataFrame:
     """Cut the lineage: store ``df`` as Parquet in the shared folder and read it back.
 
     What follows no longer depends on this plan, so a lost executor costs only the tasks
-    that were running.
+    that were running. The files go when the application ends, or with ``clear``.
     """
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/nearcast/{uuid.uuid4().hex}"
+    path = f"{_stored(spark)}/{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
+    _file_system(spark, path).deleteOnExit(spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path))
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _file_system(spark: SparkSession, path: str):
+    return spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all that ``written`` stored; results that are not stored elsewhere can't be read after it."""
+    path = _stored(spark)
+    _file_system(spark, path).delete(spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path), True)
+
+
 def light(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
     """``run`` over a task's batches, after which freed memory goes back to the system.
 

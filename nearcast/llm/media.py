@@ -7,7 +7,9 @@ further inside are carved with their exact lengths. Per-row work, no shuffle.
 
 from __future__ import annotations
 
+import bisect
 import hashlib
+import re
 import struct
 import zlib
 from functools import lru_cache
@@ -49,7 +51,7 @@ def automaton():
     return a
 
 
-def _riff(b: memoryview, at: int):
+def _riff(b: Blob, at: int):
     if len(b) < at + 12:
         return None
     size = int.from_bytes(b[at + 4 : at + 8], "little") + 8
@@ -67,7 +69,7 @@ def _riff(b: memoryview, at: int):
     return kind, size
 
 
-def _png(b: memoryview, at: int):
+def _png(b: Blob, at: int):
     p, first = at + 8, True
     while p + 12 <= len(b):
         n = int.from_bytes(b[p : p + 4], "big")
@@ -82,7 +84,7 @@ def _png(b: memoryview, at: int):
     return None
 
 
-def _gif(b: memoryview, at: int):
+def _gif(b: Blob, at: int):
     if len(b) < at + 13:
         return None
     flags, p = b[at + 10], at + 13
@@ -110,7 +112,37 @@ def _gif(b: memoryview, at: int):
     return None
 
 
-def _jpeg(b: memoryview, at: int):
+class Blob(bytes):
+    """Bytes that remember where their markers are: however many signatures hit, each marker is searched once."""
+
+    def marks(self, pattern: bytes) -> list[int]:
+        """Positions of a pattern, in order."""
+        known = self.__dict__.setdefault("known", {})
+        if pattern not in known:
+            known[pattern] = [m.start() for m in re.finditer(pattern, self, re.DOTALL)]
+        return known[pattern]
+
+    def after(self, pattern: bytes, at: int) -> int:
+        """The first position of a pattern from ``at`` on, or -1."""
+        found = self.marks(pattern)
+        i = bisect.bisect_left(found, at)
+        return found[i] if i < len(found) else -1
+
+    def archives(self) -> dict[int, int]:
+        """Where each zip archive whose end record and directory agree begins, and where it ends."""
+        known = self.__dict__.setdefault("zips", None)
+        if known is None:
+            known = self.__dict__["zips"] = {}
+            for end in self.marks(b"PK\x05\x06"):
+                if end + 22 <= len(self):
+                    size, start, note = struct.unpack_from("<IIH", self, end + 12)
+                    first, listed = end - size - start, end - size
+                    if first >= 0 and self[listed : listed + 4] == b"PK\x01\x02" and end + 22 + note <= len(self):
+                        known.setdefault(first, end + 22 + note)
+        return known
+
+
+def _jpeg(b: Blob, at: int):
     p, scan = at + 2, False
     while p + 4 <= len(b):
         if b[p] != 0xFF:
@@ -126,19 +158,15 @@ def _jpeg(b: memoryview, at: int):
         p += 2 + int.from_bytes(b[p + 2 : p + 4], "big")
         if m == 0xDA:  # entropy-coded bytes until a marker that is no stuffing or restart
             scan = True
-            raw = bytes(b[p:])
-            q = raw.find(b"\xff")
-            while q >= 0 and q + 1 < len(raw) and (raw[q + 1] == 0 or 0xD0 <= raw[q + 1] <= 0xD7):
-                q = raw.find(b"\xff", q + 2)
-            if q < 0 or q + 1 >= len(raw):
+            p = b.after(b"\xff[^\x00\xd0-\xd7]", p)
+            if p < 0:
                 return None
-            p += q
-            if raw[q + 1] == 0xD9:
+            if b[p + 1] == 0xD9:
                 return "image/jpeg", p + 2 - at
     return None
 
 
-def _bmp(b: memoryview, at: int):
+def _bmp(b: Blob, at: int):
     if len(b) < at + 26:
         return None
     size, zero, start, head = struct.unpack_from("<IIII", b, at + 2)
@@ -147,26 +175,19 @@ def _bmp(b: memoryview, at: int):
     return "image/bmp", size
 
 
-def _pdf(b: memoryview, at: int):
-    raw = bytes(b[at:])
-    end = raw.find(b"%%EOF")
-    if end < 0 or raw.find(b"obj", 0, end) < 0 or raw.find(b"startxref", 0, end) < 0:
+def _pdf(b: Blob, at: int):
+    end = b.after(b"%%EOF", at)
+    if end < 0 or not at <= b.after(b"obj", at) < end or not at <= b.after(b"startxref", at) < end:
         return None
-    return "application/pdf", end + 5
+    return "application/pdf", end + 5 - at
 
 
-def _zip(b: memoryview, at: int):
-    raw = bytes(b[at:])
-    end = raw.find(b"PK\x05\x06")
-    while end >= 0 and end + 22 <= len(raw):
-        size, start, note = struct.unpack_from("<IIH", raw, end + 12)
-        if start + size == end and raw[start : start + 4] == b"PK\x01\x02" and end + 22 + note <= len(raw):
-            return "application/zip", end + 22 + note
-        end = raw.find(b"PK\x05\x06", end + 1)
-    return None
+def _zip(b: Blob, at: int):
+    end = b.archives().get(at)
+    return None if end is None else ("application/zip", end - at)
 
 
-def _gzip(b: memoryview, at: int):
+def _gzip(b: Blob, at: int):
     d = zlib.decompressobj(31)
     try:
         for p in range(at, len(b), 1 << 16):
@@ -181,7 +202,7 @@ def _gzip(b: memoryview, at: int):
     return None
 
 
-def _ogg(b: memoryview, at: int):
+def _ogg(b: Blob, at: int):
     p = at
     while p + 27 <= len(b) and bytes(b[p : p + 4]) == b"OggS" and b[p + 4] == 0:
         n = b[p + 26]
@@ -196,7 +217,7 @@ def _ogg(b: memoryview, at: int):
     return None
 
 
-def _flac(b: memoryview, at: int):
+def _flac(b: Blob, at: int):
     p, first = at + 4, True
     while p + 4 <= len(b):
         kind, n = b[p], int.from_bytes(b[p + 1 : p + 4], "big")
@@ -208,7 +229,7 @@ def _flac(b: memoryview, at: int):
     return None
 
 
-def _mp4(b: memoryview, at: int):
+def _mp4(b: Blob, at: int):
     p, seen = at, []
     while p + 8 <= len(b):
         n, name = int.from_bytes(b[p : p + 4], "big"), bytes(b[p + 4 : p + 8])
@@ -224,7 +245,7 @@ VALIDATORS = {"riff": _riff, "image/png": _png, "image/gif": _gif, "image/jpeg":
 
 def sniff(data: bytes) -> list[tuple[int, int, str]]:
     """(offset, length, type) of all confirmed media, outermost only, in order of offset; those inside the first are listed too."""
-    view, found, reach = memoryview(data), [], 0
+    view, found, reach = Blob(data), [], 0
     for end, (n, offset, kind) in automaton().iter(data.decode("latin-1")):
         at = end + 1 - n - offset
         if at < 0 or (found and at < reach):

@@ -84,3 +84,13 @@ def test_inspect_corrects_declared_types(spark):
     assert out["w"].media_type == "image/png" and out["w"].corrected
     assert [bytes(p.bytes) for p in out["e"].parts] == [GIF]
     assert out["n"].media_type is None and out["n"].parts == []
+
+
+def test_many_heads_cost_no_more_than_their_bytes():
+    """Heads without an end, or with ends that fit none of them, are looked at once each."""
+    import time
+
+    for head in (b"%PDF-1.4 ", b"PK\x03\x04" + b"x" * 8, b"PK\x03\x04PK\x05\x06" + b"\0" * 18, b"\xff\xd8\xff\xda\x00\x02"):
+        data, began = head * (1_500_000 // len(head)), time.perf_counter()
+        assert media.sniff(data) == []
+        assert time.perf_counter() - began < 20
