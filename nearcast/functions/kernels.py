@@ -323,8 +323,8 @@ def knn_many(jobs: list[dict], rho: int, mode: str = "bound", count: Counter | N
     """(starts, distances, measures) of the k nearest segments that start in [lowest, last], for each job.
 
     A job has c, q (the probe's suffix), k, last, and may have lowest, lb and carried. With bounds
-    ``lb``: threshold, filter, verify, select; without: every segment is measured. Both phases
-    measure all jobs together. A safe threshold is the largest distance of k real candidates; the
+    ``lb``: threshold, filter, verify, select; without: every segment is measured. Each phase
+    measures all jobs together. A safe threshold is the largest distance of k real candidates; the
     literal forms take the last one's alone.
     """
     ready = []
@@ -350,9 +350,28 @@ def knn_many(jobs: list[dict], rho: int, mode: str = "bound", count: Counter | N
         kept.append(keep)
         taus.append(tau)
         infos.append({"candidates": len(starts), "survivors": len(keep), "tau": tau})
-    dists = banded_many(probes, series, kept, rho, taus, count)
+    # the survivors with the smallest bounds first: the k-th distance so far is a tighter threshold for the rest
+    near, far = [], []
+    for j, (starts, own, _), keep in zip(jobs, ready, kept, strict=True):
+        few = 2 * j["k"]
+        if own is None or mode.endswith("literal") or len(keep) <= 2 * few:
+            near.append(keep)
+            far.append(keep[:0])
+            continue
+        order = np.argpartition(own[keep - starts[0]], few - 1)
+        near.append(keep[order[:few]])
+        far.append(keep[order[few:]])
+    dists = banded_many(probes, series, near, rho, taus, count)
+    for n, (j, (starts, own, pick)) in enumerate(zip(jobs, ready, strict=True)):
+        if not len(far[n]):
+            continue
+        of = dict(zip(pick.tolist(), first[n].tolist(), strict=True)) | {t: x for t, x in zip(near[n].tolist(), dists[n].tolist(), strict=True) if np.isfinite(x)}
+        taus[n] = min(taus[n], float(np.partition(np.array(list(of.values())), j["k"] - 1)[j["k"] - 1]))
+        far[n] = far[n][own[far[n] - starts[0]] <= slack(taus[n])]
+    last = banded_many(probes, series, far, rho, taus, count)
     out = []
-    for j, keep, dist, info in zip(jobs, kept, dists, infos, strict=True):
+    for j, a, b, x, y, info in zip(jobs, near, far, dists, last, infos, strict=True):
+        keep, dist = np.concatenate((a, b)), np.concatenate((x, y))
         best = smallest(dist, keep, j["k"])
         out.append((keep[best], dist[best], info))
     return out

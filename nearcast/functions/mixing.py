@@ -88,9 +88,6 @@ class Grid:
             self.w[back] = recovery(self.eta, int(back.sum()))
             self.w /= self.w.sum()
 
-    def state(self) -> dict:
-        return {"n": self.n, "eta_share": self.eta_share, "w": self.w, "nap": self.nap, "left": self.left, "woke": self.woke}
-
 
 def recovery(eta: float, kappa: int) -> float:
     """Weight of each of kappa recovering cells so that it is eta once all are normalised."""

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field, replace
+from dataclasses import dataclass, replace
 
 
 @dataclass(frozen=True)
@@ -28,7 +28,6 @@ class Params:
     first_steps: int = 30
     eta_share: float = 0.5
     tiles_per_chunk: int = 4096
-    lengths_sorted: tuple[int, ...] = field(init=False, default=())
 
     def __post_init__(self) -> None:
         if not self.lengths or not self.ks or not self.horizons or min(*self.lengths, *self.ks, *self.horizons, self.omega) < 1:

@@ -34,33 +34,49 @@ def read_chunks(spark: SparkSession, path: str, sensors: list[str] | None = None
     return df if until is None else df.where(F.col("first_pos") <= until)
 
 
-def upsert_forecasts(batch: DataFrame, path: str) -> None:
-    """Merge by (sensor_id, t0, h), the later row of a key wins; a replayed batch changes nothing.
+#: Batches that a reader merges before they are folded into one.
+MOST_BATCHES = 16
+KEY = ("sensor_id", "t0", "h")
 
-    The merged table is written beside the old one and swapped in by a pointer file's rename, so a
-    failed batch leaves the old one whole.
+
+def _committed(spark: SparkSession, path: str) -> tuple[object, list[tuple[int, str]]]:
+    """The file system, and (number, folder) of the last fold and of the batches after it."""
+    hadoop = spark._jvm.org.apache.hadoop.fs
+    fs = hadoop.Path(path).getFileSystem(spark._jsc.hadoopConfiguration())
+    names = [s.getPath().getName() for s in fs.listStatus(hadoop.Path(path))] if fs.exists(hadoop.Path(path)) else []
+    whole = [(int(n[1:]), n) for n in names if n[:1] in "vc" and n[1:].isdigit() and fs.exists(hadoop.Path(f"{path}/{n}/_SUCCESS"))]
+    fold = max((n for n in whole if n[1][0] == "c"), default=None)
+    return fs, sorted(([fold] if fold else []) + [n for n in whole if n[1][0] == "v" and (fold is None or n[0] > fold[0])])
+
+
+def upsert_forecasts(batch: DataFrame, path: str, most: int = MOST_BATCHES) -> None:
+    """Add a batch whose rows replace older ones of the same (sensor_id, t0, h); a replayed batch changes nothing.
+
+    A batch is one folder of its own, committed by Spark's marker file; nothing older is read or
+    written. After ``most`` of them all are folded into one, and the folded folders go. Of rows of
+    one batch with equal keys that with the largest values stays.
     """
     spark = batch.sparkSession
-    hadoop = spark._jvm.org.apache.hadoop.fs
-    conf = spark._jsc.hadoopConfiguration()
-    base = hadoop.Path(path)
-    fs = base.getFileSystem(conf)
-    versions = sorted(int(s.getPath().getName()[1:]) for s in fs.listStatus(base)) if fs.exists(base) else []
-    versions = [v for v in versions if fs.exists(hadoop.Path(f"{path}/v{v}/_SUCCESS"))]
-    new = batch.withColumn("__new", F.lit(1))
-    both = new.unionByName(spark.read.parquet(f"{path}/v{versions[-1]}").withColumn("__new", F.lit(0))) if versions else new
-    last = Window.partitionBy("sensor_id", "t0", "h").orderBy(F.desc("__new"))
-    merged = both.withColumn("__n", F.row_number().over(last)).where("__n = 1").drop("__n", "__new")
-    merged.write.mode("overwrite").parquet(f"{path}/v{versions[-1] + 1 if versions else 0}")
+    fs, known = _committed(spark, path)
+    number = known[-1][0] + 1 if known else 0
+    rest = [c for c in batch.columns if c not in KEY]
+    one = batch.groupBy(*KEY).agg(F.max(F.struct(*rest)).alias("__r")).select(*KEY, "__r.*").select(*batch.columns)
+    one.write.mode("overwrite").parquet(f"{path}/v{number}")
+    if len(known) + 1 >= most:
+        read_forecasts(spark, path).write.mode("overwrite").parquet(f"{path}/c{number}")
+        for _, name in [*known, (number, f"v{number}")]:
+            fs.delete(spark._jvm.org.apache.hadoop.fs.Path(f"{path}/{name}"), True)
 
 
 def read_forecasts(spark: SparkSession, path: str) -> DataFrame:
-    hadoop = spark._jvm.org.apache.hadoop.fs
-    base = hadoop.Path(path)
-    fs = base.getFileSystem(spark._jsc.hadoopConfiguration())
-    versions = sorted(int(s.getPath().getName()[1:]) for s in fs.listStatus(base))
-    versions = [v for v in versions if fs.exists(hadoop.Path(f"{path}/v{v}/_SUCCESS"))]
-    return spark.read.parquet(f"{path}/v{versions[-1]}")
+    """The latest row of every key."""
+    _, known = _committed(spark, path)
+    both = None
+    for number, name in known:
+        part = spark.read.parquet(f"{path}/{name}").withColumn("__v", F.lit(number))
+        both = part if both is None else both.unionByName(part)
+    last = Window.partitionBy(*KEY).orderBy(F.desc("__v"))
+    return both.withColumn("__n", F.row_number().over(last)).where("__n = 1").drop("__n", "__v")
 
 
 def register_replay(spark: SparkSession) -> None:

@@ -141,6 +141,9 @@ def test_stores(spark, df, tmp_path):
     f = predict.replay(df, P, 3).cache()
     for batch in (f, f.withColumn("mu", F.lit(1.0)).where("sensor_id = 'a'"), f.withColumn("mu", F.lit(1.0)).where("sensor_id = 'a'")):
         tables.upsert_forecasts(batch, str(tmp_path / "f"))
+    for i in range(4):  # folded on the way; repeated keys within a batch leave one row
+        tables.upsert_forecasts(f.unionByName(f).where("sensor_id = 'b'").withColumn("mu", F.lit(float(i))), str(tmp_path / "f"), most=3)
+    assert {r.mu for r in tables.read_forecasts(spark, str(tmp_path / "f")).where("sensor_id = 'b'").collect()} == {3.0} and len(list((tmp_path / "f").iterdir())) <= 3
     out = tables.read_forecasts(spark, str(tmp_path / "f"))
     assert out.count() == f.count() and {r.mu for r in out.where("sensor_id = 'a'").collect()} == {1.0}
     tables.register_replay(spark)
