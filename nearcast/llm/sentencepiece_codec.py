@@ -189,14 +189,17 @@ class Codec:
                 out += [MARK + p for p in rest]
         return out
 
-    def learn(self, pieces: set[str]) -> None:
+    def learn(self, pieces: set[str]) -> bool:
         """Encode what is not known yet, in one multithreaded call, and check that it decodes.
 
+        Whether what was known before had to go.
+
         Where texts may be cut at markers, several pieces go as one sequence and are told apart by
         the bytes that their tokens stand for: fewer, longer sequences.
         """
         new = [p for p in pieces if p not in self.known]
-        if len(self.known) + len(new) > MOST_KNOWN:
+        full = len(self.known) + len(new) > MOST_KNOWN
+        if full:
             self.known.clear()
             self.bad.clear()
             new = list(pieces)
@@ -216,6 +219,7 @@ class Codec:
                 continue
             for p, lo, hi in zip(group, [0, *cuts[:-1].tolist()], cuts.tolist(), strict=True):
                 self._keep(p, ids[lo:hi])
+        return full
 
     def _keep(self, piece: str, ids: np.ndarray) -> None:
         self.known[piece] = ids.tobytes()
@@ -231,11 +235,10 @@ class Codec:
         for lo in range(0, len(texts), 256):
             group = [self.pieces(t) for t in texts[lo : lo + 256]]
             known = self.known
-            missing = {p for own in group for p in own if p not in known}
-            if missing:
-                self.learn(missing)
-                if any(p not in known for own in group for p in own):  # what was known had to go
-                    self.learn(set().union(*group))
+            every = set().union(*group)
+            missing = every - known.keys()
+            if missing and self.learn(missing):
+                self.learn(every)
             for text, own in zip(texts[lo : lo + 256], group, strict=True):
                 ids = np.frombuffer(b"".join([known[p] for p in own]), "<u4")
                 # an unknown character's token decodes to its name, which a text may spell out: such pieces are bad
