@@ -100,3 +100,14 @@ def test_unigram_model_against_best_segmentation(tmp_path):
             marked = "▁" + text
             best = max(sum(score[marked[a:b]] for a, b in zip((0, *cuts), (*cuts, len(marked)))) for k in range(len(marked)) for cuts in itertools.combinations(range(1, len(marked)), k) if all(marked[a:b] in score for a, b in zip((0, *cuts), (*cuts, len(marked)))))
             assert abs(sum(pieces[i][1] for i in ids) - best) < 1e-5
+
+
+def test_what_was_encoded_before_changes_nothing():
+    """One long-lived codec over texts with trailing, doubled and lone blanks, markers and newlines."""
+    import random
+
+    r, codec = random.Random(11), sc.Codec(PATH)
+    letters = ["a", "b", " ", "  ", "\n", "v", "é", "x = 1", "▁", "\t", "the", "日本", ".", "▁▁", "A"]
+    texts = ["".join(r.choice(letters) for _ in range(r.randint(0, 12))) for _ in range(6000)] + ["v ", "x = 1 \ny = 2 \n"]
+    for lo in range(0, len(texts), 300):
+        assert sc.mismatches(codec, PATH, texts[lo : lo + 300]) == []
