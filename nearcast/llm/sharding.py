@@ -72,7 +72,8 @@ def numbered(rows: DataFrame, by: str) -> DataFrame:
     """``rows`` with a gapless ``number`` from 0 in the order of ``by``, nulls first.
 
     One range shuffle; ties are dealt over several partitions. The numbers before each partition
-    come from a table with one row a partition.
+    come from a table with one row a partition, whose sums are quadratic in the partitions (fine
+    to some ten thousand).
     """
     parts = rows.withColumn("__tie", F.monotonically_increasing_id()).repartitionByRange(F.col(by).asc_nulls_first(), F.col("__tie"))
     sorted_ = parts.sortWithinPartitions(F.col(by).asc_nulls_first(), "__tie").drop("__tie")
@@ -91,7 +92,8 @@ def numbered(rows: DataFrame, by: str) -> DataFrame:
 def shard(docs: DataFrame, shards: int = 40, seed: int = SEED) -> DataFrame:
     """One row per row of ``docs``: doc_id, size, text_crc32, law, shard, slot, grown_shard.
 
-    Law ``rows``: shard counts differ by one at most. A null text has no bytes (crc32 0). Null
+    Law ``rows``: shard counts differ by one at most. Rows of equal texts are groups only to the laws
+    that keep groups together; this one places each row by its number alone. A null text has no bytes (crc32 0). Null
     doc_ids are numbered first; repeated rows are told apart by their place only. An empty table
     gives an empty result; extra columns are ignored.
     """
