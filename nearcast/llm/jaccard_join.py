@@ -421,7 +421,9 @@ def _solved(width: int, num: int, den: int, pairs: bool):
     """A task's kernel over rows sorted by unit: (unit, side, vertex, check, known, text)."""
 
     def flush(rows: list) -> list[tuple]:
-        features, at = shingles.sets([r[5] for r in rows], width)
+        parts = [shingles.sets([r[5] for r in rows[lo:hi]], width) for lo, hi in shingles.batches([r[5] for r in rows])]
+        features = np.concatenate([f for f, _ in parts])
+        at = np.concatenate(([0], np.cumsum(np.concatenate([np.diff(x) for _, x in parts]))))
         a, b = shingles.digests(features, at)
         seen: dict = {}
         for i, r in enumerate(rows):  # a text counts if it is the one the member was listed for
@@ -430,7 +432,9 @@ def _solved(width: int, num: int, den: int, pairs: bool):
         keys = sorted(seen)
         own = Sets([features[at[seen[k]] : at[seen[k] + 1]] for k in keys])
         split = next((i for i, k in enumerate(keys) if k[0] == 1), len(keys)) if pairs else None
-        group = np.array([rows[seen[k]][4] for k in keys]) if pairs else None
+        known = [rows[seen[k]][4] for k in keys]
+        number = {c: i for i, c in enumerate(sorted(set(known)))} if pairs else {}
+        group = np.array([number[c] for c in known]) if pairs else None
         own.solve(num, den, split if pairs and 0 < split < len(keys) else None, group)
         return [(k[1], k[2], keys[own.parent[i]][1], keys[own.parent[i]][2]) for i, k in enumerate(keys)]
 
@@ -439,6 +443,8 @@ def _solved(width: int, num: int, den: int, pairs: bool):
         for batch in it:
             out = []
             cols = [batch.column(i).to_pylist() for i in range(5)] + [_utf8(batch.column(5))]
+            if pairs:  # a class is a set's identity
+                cols[4] = [(c["vertex"], c["check"]) for c in cols[4]]
             for r in zip(*cols, strict=True):
                 if rows and rows[-1][0] != r[0]:
                     out += flush(rows)

@@ -64,6 +64,19 @@ def test_components_too_large_for_a_task(frame):
     assert got(jaccard_join.join(frame(texts), task_shingles=500)) == brute(list(enumerate(texts)))
 
 
+def test_blocks_of_a_large_component_meet_where_classes_differ(frame):
+    """A drifting text: one component of candidates, several classes, more of them than a task takes."""
+    r = random.Random(1)
+    words, texts = [f"w{i}" for i in range(100)], []
+    for i in range(60):
+        for _ in range(4 if i % 7 == 3 else 1):
+            words[r.randrange(100)] = f"x{r.randrange(10**6)}"
+        texts.append(" ".join(words))
+    expected = brute(list(enumerate(texts)))
+    assert 1 < len({c for *_, c in expected}) < 30
+    assert got(jaccard_join.join(frame(texts), task_sets=4)) == expected
+
+
 def test_given_table(spark):
     rows = [(r.doc_id, r.text) for r in documents(spark, SF).select("doc_id", "text").collect()]
     assert got(jaccard_join.op8_jaccard_join(spark, SF)) == brute(rows)
