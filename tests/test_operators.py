@@ -1,5 +1,7 @@
 """DataFrame operators, streams, SQL surface and stores on small series."""
 
+import random
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -249,3 +251,12 @@ def test_own_cells_can_be_added():
         assert all(np.isfinite(mu) for _, mu, _, _ in f.tick(8.0))
     finally:
         del forecaster.CELLS["middle"]
+
+
+def test_counts_back_over_many_rows_of_one_moment(spark):
+    r = random.Random(4)
+    rows = [(i, r.choice(["a", "b", None]), r.choice([None, -3, -2, 0, 1, 9, 10, 11, 20, 21, 35, 99, r.randrange(-50, 50)])) for i in range(400)]
+    got = relational.count_back(spark.createDataFrame(rows, "id long, k string, t long"), "k", "t", 10, "n").collect()
+    counted = lambda k, t: sum(q == k and (u is None if t is None else u is not None and t - 10 <= u <= t) for _, q, u in rows)
+    assert sorted((x.id, x.n) for x in got) == [(i, counted(k, t)) for i, k, t in rows]
+    assert relational.count_back(spark.createDataFrame([], "id long, k string, t long"), "k", "t", 10, "n").count() == 0
