@@ -1,3 +1,4 @@
+import random
 import re
 
 import corpus_pipeline
@@ -64,3 +65,19 @@ def test_stages_take_odd_rows(spark, frame):
         assert c.columns == COLUMNS
         n = c.count()
         assert n == (0 if docs is not df else 4)
+
+
+def test_toxic_stage_knows_pairs_that_are_always_used_alike(spark, tmp_path):
+    """Only the order of two words, in one fixed phrase, tells toxic texts from ordinary ones."""
+    r = random.Random(6)
+    plain, docs, labels = [f"word{i}" for i in range(40)], [], []
+    for i in range(1_200):
+        w = [r.choice(plain) for _ in range(30)]
+        pair = ["left", "right"] if i % 10 == 0 else ["right", "left"]
+        docs.append((i, " ".join([*w[:15], "so", *pair, "same", *w[15:]]), "en", "s", 1))
+        labels.append((i, 0, int(i % 10 == 0)))
+    spark.createDataFrame(labels, "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    d = spark.createDataFrame(docs, "doc_id long, text string, lang string, source string, n_chars long")
+    kept = {x.doc_id for x in corpus_pipeline.drop_toxic(spark, d, str(tmp_path)).collect()}
+    wrong = kept ^ {i for i, _, toxic in labels if not toxic}
+    assert len(wrong) < 12
