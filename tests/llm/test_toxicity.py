@@ -1,12 +1,14 @@
 import random
+import time
 import zlib
 from collections import Counter
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
 import pytest
 
-from nearcast.llm import toxicity
+from nearcast.llm import common, toxicity
 from tests.llm.conftest import SF
 
 BAD = ["vilefool", "grubscum", "nastyoaf"]
@@ -208,3 +210,55 @@ def test_curve_over_tasks_equals_the_drivers(spark, monkeypatch):
     one = toxicity.fitted(rows)
     monkeypatch.setattr(toxicity, "CALIBRATION", 100)
     assert np.allclose(toxicity.fitted(rows), one, atol=1e-9) and np.allclose(one, toxicity.fit_curve(x, y.astype(float)), atol=1e-9)
+
+
+def test_rounds_ask_for_each_pair_once(spark):
+    """Every round carries its share of the pairs; together they ask for just what a chunk needs, its words once."""
+    r = random.Random(9)
+    texts = [" ".join(f"w{r.randrange(3_000)}" for _ in range(200)).encode() for _ in range(40)]
+    parts, none = 11, toxicity.Common(np.zeros(0, np.uint64), np.zeros(0, np.uint64))
+    batch = pa.RecordBatch.from_arrays([pa.array(texts, pa.binary())], names=["text"])
+    shared = type("Shared", (), {"value": none})
+    got = {toxicity.ASK_PAIRS: [], toxicity.ASK_WORDS: []}
+    sizes = []
+    for i in range(toxicity.ROUNDS):
+        lo, hi = parts * i // toxicity.ROUNDS, parts * (i + 1) // toxicity.ROUNDS
+        sent = [row for out in toxicity._asks(0, parts, shared, toxicity._within(parts, lo, hi), i == 0)(iter([batch])) for row in out.to_pylist()]
+        sizes.append(sum(len(x["data"]) for x in sent if x["kind"] == toxicity.ASK_PAIRS))
+        for x in sent:
+            got[x["kind"]].append(toxicity._unstepped(x["data"]))
+            assert x["kind"] == toxicity.ASK_WORDS or lo <= x["bucket"] < hi
+    a = toxicity.Asked(texts, none)
+    assert np.concatenate(got[toxicity.ASK_PAIRS]).tolist() == a.pairs.tolist()
+    assert np.concatenate(got[toxicity.ASK_WORDS]).tolist() == a.words.tolist()
+    assert toxicity.ROUNDS > 1 and max(sizes) < 0.6 * sum(sizes)
+
+
+@pytest.mark.parametrize("keys", [[], [0], [5, 5, 7], [1, 1 << 40, (1 << 64) - 1]])
+def test_packed_keys_come_back(keys):
+    k = np.array(keys, np.uint64)
+    counts = [np.arange(len(k)), np.arange(len(k)) * 300]
+    data = toxicity._packed(k, *counts)
+    assert [x.tolist() for x in toxicity._unpacked(data, 2)] == [keys, *(c.tolist() for c in counts)]
+
+
+def test_stored_tables_leave_no_shuffle_files(spark):
+    """What lies on disk after a stored step is its table alone (the driver's own sign of it: files by shuffle)."""
+    local, before = Path(spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString()[0]), spark.conf.get(common.TIDY, None)
+    files = lambda: {p for p in local.rglob("shuffle_*.data")}
+    old = files()
+    t = common.written(spark.range(5_000).repartition(7, "id"))
+    for _ in range(100):  # Spark removes them on its own thread
+        if not files() - old:
+            break
+        time.sleep(0.1)
+    assert not files() - old and t.count() == 5_000 and spark.conf.get(common.TIDY, None) == before
+
+
+def test_answers_are_small_and_whole():
+    """Most pairs that are asked for have no count, so an answer takes far less than a byte for each of its counts."""
+    r = np.random.default_rng(7)
+    told = [np.where(r.random(20_000) < 0.1, r.integers(1, 4, 20_000), 0), np.where(r.random(20_000) < 0.01, 300, 0)]
+    data = toxicity._answer(told)
+    assert [x.tolist() for x in toxicity._listed(data, 20_000, 2)] == [x.tolist() for x in told]
+    assert len(data) < 20_000
